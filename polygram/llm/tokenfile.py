@@ -35,7 +35,7 @@ def write_shard(base: str, doc_ids: list, lengths: list[int]) -> None:
     """Writes the index beside the ids of a shard."""
     n = len(doc_ids)
     store, path = filesystem(f"{base}.idx")
-    with store.open_output_stream(path) as out:
+    with store.open_output_stream(path, compression=None) as out:
         out.write(HEADER.pack(MAGIC, 1, 0, n))
         out.write(np.array([d if d is not None else 0 for d in doc_ids], "<i8").tobytes())
         out.write(np.array([d is None for d in doc_ids], "u1").tobytes())
@@ -67,7 +67,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, end_id: int | None, path:
             for start, texts in subword.text_groups(batch.column(1)):
                 if out is None:
                     at, target = filesystem(f"{base}.ids{width * 8}")
-                    out = at.open_output_stream(target)
+                    out = at.open_output_stream(target, compression=None)
                 packed = memory.documents([t or b"" for t in texts])
                 for raw in packed:
                     out.write(raw + end)
