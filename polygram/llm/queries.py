@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from . import mixing, quality, warc
+from .lmscore import op1_lm_scores
 from .media import op9_media_columns
 from .mixing import op5_mix_sources
 from .neardup import op2_minhash_groups
@@ -13,6 +14,7 @@ from .urls import op8_url_filter
 from .warc import op6_warc_index
 
 QUERIES = {
+    "op1_lm_scores": op1_lm_scores,
     "op2_minhash_groups": op2_minhash_groups,
     "op3_token_files": op3_token_files,
     "op4_harmonic_packing": op4_harmonic_packing,
