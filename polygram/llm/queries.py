@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from . import mixing, quality, warc
+from .html_text import op10_site_style_tree
 from .lmscore import op1_lm_scores
 from .media import op9_media_columns
 from .mixing import op5_mix_sources
@@ -23,6 +24,7 @@ QUERIES = {
     "op7_quality_rules": op7_quality_rules,
     "op8_url_filter": op8_url_filter,
     "op9_media_columns": op9_media_columns,
+    "op10_site_style_tree": op10_site_style_tree,
 }
 ORACLE_SQL = {
     "op5_mix_sources": mixing.ORACLE_SQL,
