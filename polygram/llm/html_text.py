@@ -57,7 +57,9 @@ P_ENDERS = BLOCKS - {"html", "head", "body"}
 SIBLINGS = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 KEEP, NEUTRAL, DROP = 1, 0, -1
 DECAY, THRESHOLD, MIN_PAGES, SALTS = 0.9, 0.2, 8, 16
-PAGE = "uid long, page_id long, url string, host string, blocks array<struct<node:long,role:int,text:string>>, shapes array<struct<node:long,parent:long,style:long>>"
+#: The table of noisy nodes is broadcast only where it has at most so many.
+BROADCAST_NODES = 200_000
+SHAPES = "host string, node long, parent long, style long, text long"
 
 
 @lru_cache(100_000)
@@ -173,51 +175,45 @@ def page_blocks(source: str) -> tuple[list[tuple[int, int, str]], list[tuple[int
     return blocks, shapes
 
 
-def parse(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """A row per page with its blocks and element nodes; written to the shared folder."""
-    rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), host_of(F.col(url_col)).alias("host"), F.coalesce(F.col(html_col), F.lit("")).alias("html"))
-    block = pa.list_(pa.struct([("node", pa.int64()), ("role", pa.int32()), ("text", pa.string())]))
-    shape = pa.list_(pa.struct([("node", pa.int64()), ("parent", pa.int64()), ("style", pa.int64())]))
-
-    def structs(lists: list[list[tuple]], kind: pa.DataType) -> pa.Array:
-        offsets = [0]
-        for x in lists:
-            offsets.append(offsets[-1] + len(x))
-        fields = list(kind.value_type)
-        columns = list(zip(*(t for x in lists for t in x), strict=True)) or [()] * len(fields)
-        inner = pa.StructArray.from_arrays([pa.array(c, f.type) for c, f in zip(columns, fields, strict=True)], fields=fields)
-        return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), inner)
-
-    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+def page_shapes(blocks: list[tuple[int, int, str]], shapes: list[tuple[int, int, int]]) -> list[tuple]:
+    """What a page adds to its host's tree, once per page: (node, parent, style, null) and (node, null, null, text)."""
+    styles: dict[tuple[int, int], list[int]] = {}
+    for node, parent, style in shapes:
+        styles.setdefault((node, parent), []).append(style)
+    out = [(node, parent, _hash(" ".join(map(str, sorted(s)))), None) for (node, parent), s in styles.items()]
+    return out + [(node, None, None, t) for node, t in {(node, _hash(text)) for node, _, text in blocks}]
 
-        uid = TaskContext.get().partitionId() << 33
-        for batch in batches:
-            found = [page_blocks(x.as_py()) for x in batch.column(3)]
-            uids = pa.array(range(uid, uid + len(found)), pa.int64())
-            uid += len(found)
-            yield pa.RecordBatch.from_arrays([uids, batch.column(0), batch.column(1), batch.column(2), structs([b for b, _ in found], block), structs([s for _, s in found], shape)], names=["uid", "page_id", "url", "host", "blocks", "shapes"])
 
-    return written(rows.mapInArrow(of, PAGE), "page-blocks")
+def tree_rows(pages: DataFrame) -> DataFrame:
+    """Rows of SHAPES for pages (host, html)."""
+    names, kinds = [x.split()[0] for x in SHAPES.split(", ")], [pa.string(), *[pa.int64()] * 4]
 
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows: list[tuple] = []
+            for host, source in zip(*batch.columns, strict=True):
+                h = host.as_py()
+                rows += [(h, *r) for r in page_shapes(*page_blocks(source.as_py()))]
+            cols = list(zip(*rows, strict=True)) or [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=names)
 
-NODE = "host string, node long, parent long, pages long, styles long, presentation double, content double"
+    return pages.select("host", "html").mapInArrow(of, SHAPES)
 
 
-def node_statistics(parsed: DataFrame) -> DataFrame:
+def node_statistics(rows: DataFrame) -> DataFrame:
     """Per host and element node: pages, styles, presentation entropy (0 to 1) and content importance (null: no text)."""
-    shapes = parsed.select("uid", "host", F.explode("shapes").alias("s")).select("uid", "host", "s.*")
-    per_page = shapes.groupBy("host", "uid", "node").agg(F.min("parent").alias("parent"), F.xxhash64(F.min("style"), F.max("style"), F.count("*")).alias("style"))
-    styles = per_page.groupBy("host", "node", "style").agg(F.count("*").alias("n"), F.min("parent").alias("parent"))
+    counts = rows.groupBy("host", "node", "style", "text").agg(F.count("*").alias("n"), F.min("parent").alias("parent"))
     # Entropy from sums: log m - (sum of n log n) / m.
-    nodes = styles.groupBy("host", "node").agg(F.min("parent").alias("parent"), F.sum("n").alias("pages"), F.count("*").alias("styles"), F.sum(F.col("n") * F.log("n")).alias("nlogn"))
-    log_m = F.log(F.col("pages"))
-    nodes = nodes.withColumn("presentation", F.when(F.col("pages") == 1, F.lit(1.0)).otherwise((log_m - F.col("nlogn") / F.col("pages")) / log_m))
-    texts = parsed.select("uid", "host", F.explode("blocks").alias("b")).select("uid", "host", F.col("b.node").alias("node"), F.xxhash64("b.text").alias("t")).distinct()
-    texts = texts.groupBy("host", "node", "t").agg(F.count("*").alias("n")).groupBy("host", "node").agg(F.count("*").alias("features"), F.sum(F.log("n")).alias("logs"))
-    both = nodes.join(texts, ["host", "node"], "left")
-    content = F.when(F.col("features").isNull(), F.lit(None)).when(F.col("pages") == 1, F.lit(1.0)).otherwise(F.greatest(F.lit(0.0), 1 - F.col("logs") / F.col("features") / log_m))
-    return both.select("host", "node", "parent", "pages", "styles", "presentation", content.alias("content"))
+    shape, text = F.col("style").isNotNull(), F.col("text").isNotNull()
+    nodes = counts.groupBy("host", "node").agg(
+        F.min("parent").alias("parent"), F.sum(F.when(shape, F.col("n"))).alias("pages"), F.count(F.when(shape, F.lit(1))).alias("styles"),
+        F.sum(F.when(shape, F.col("n") * F.log("n"))).alias("nlogn"), F.count(F.when(text, F.lit(1))).alias("features"), F.sum(F.when(text, F.log("n"))).alias("logs"),
+    )
+    nodes = nodes.where("pages IS NOT NULL")
+    log_m, one = F.log(F.greatest(F.col("pages"), F.lit(2))), F.col("pages") == 1
+    presentation = F.when(one, F.lit(1.0)).otherwise(F.greatest(F.lit(0.0), (log_m - F.col("nlogn") / F.col("pages")) / log_m))
+    content = F.when(F.col("features") == 0, F.lit(None)).when(one, F.lit(1.0)).otherwise(F.greatest(F.lit(0.0), 1 - F.col("logs") / F.col("features") / log_m))
+    return nodes.select("host", "node", "parent", "pages", "styles", presentation.alias("presentation"), content.alias("content"))
 
 
 def _noisy_nodes(nodes: pd.DataFrame) -> pd.DataFrame:
@@ -248,21 +244,34 @@ def _noisy_nodes(nodes: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"host": [nodes.host.iloc[0]], "noisy": [[n for n, c in clean.items() if c]]})
 
 
+def main_text(blocks: list[tuple[int, int, str]], noisy: frozenset | set) -> str:
+    """Blocks of the declared article, or of the whole page where none is declared, without those of noisy nodes.
+
+    A declared article that the tree would remove whole is kept: its pages are copies, not decoration.
+    """
+    article = [(node, text) for node, role, text in blocks if role == KEEP]
+    kept = [text for node, text in article or [(n, t) for n, role, t in blocks if role >= NEUTRAL] if node not in noisy]
+    return "\n\n".join(kept or [text for _, text in article])
+
+
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """page_id, url, text, n_chars of every page."""
-    parsed = parse(pages, id_col, url_col, html_col)
-    noisy = node_statistics(parsed).groupBy("host").applyInPandas(_noisy_nodes, "host string, noisy array<long>").where(F.size("noisy") > 0)
-    spread = noisy.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    rows = parsed.select("page_id", "url", "host", "blocks", F.pmod(F.col("uid"), F.lit(SALTS)).cast("int").alias("salt"))
-    held = rows.join(spread, ["host", "salt"], "left")
-    declared = F.exists("blocks", lambda b: b["role"] == KEEP)
-    article = F.filter("blocks", lambda b: b["role"] == KEEP)
-    # A declared article that the tree would remove whole is kept: its pages are copies, not decoration.
-    pruned = F.filter("blocks", lambda b: (b["role"] >= NEUTRAL) & ~F.coalesce(F.array_contains("noisy", b["node"]), F.lit(False)))
-    inside = F.filter(pruned, lambda b: b["role"] == KEEP)
-    chosen = F.when(declared, F.when(F.size(inside) > 0, inside).otherwise(article)).otherwise(pruned)
-    text = F.array_join(F.transform(chosen, lambda b: b["text"]), "\n\n")
-    return held.select("page_id", "url", text.alias("text")).withColumn("n_chars", F.char_length("text").cast("long"))
+    """page_id, url, text, n_chars of every page. Pages are parsed for the tree and again for their text, so no text is moved."""
+    rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), host_of(F.col(url_col)).alias("host"), F.coalesce(F.col(html_col), F.lit("")).alias("html"))
+    noisy = node_statistics(tree_rows(rows)).groupBy("host").applyInPandas(_noisy_nodes, "host string, noisy array<long>").where(F.size("noisy") > 0)
+    noisy = written(noisy, "noisy-nodes")
+    if (noisy.agg(F.sum(F.size("noisy"))).first()[0] or 0) <= BROADCAST_NODES:
+        held = rows.join(F.broadcast(noisy), "host", "left")
+    else:
+        spread = noisy.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        held = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(spread, ["host", "salt"], "left")
+
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = [main_text(page_blocks(source.as_py())[0], set(nodes.as_py() or ())) for source, nodes in zip(batch.column(2), batch.column(3), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
+
+    out = held.select("page_id", "url", "html", "noisy").mapInArrow(of, "page_id long, url string, text string")
+    return out.withColumn("n_chars", F.char_length("text").cast("long"))
 
 
 def op10_site_style_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
