@@ -83,7 +83,8 @@ def thresholds(sized: DataFrame, aims: DataFrame) -> DataFrame:
         plan = plan.select(*keys, (F.col("prefix") * (1 << BITS) + F.coalesce("edge.bucket", F.lit(0))).alias("prefix"), F.coalesce("edge.before", "old").alias("before"), F.coalesce("edge.here", F.lit(0)).alias("here"))
         plan = written(plan, "mixing-plan")
     nearer = (F.col("here") > 0) & (F.col("before") + F.col("here") - F.col("rest") < F.col("rest") - F.col("before"))
-    return plan.select("source", "source_size", "target", "whole", F.col("prefix").alias("threshold"), nearer.alias("at_threshold"))
+    threshold = F.when(F.col("rest") > 0, F.col("prefix")).otherwise(F.lit(-1))
+    return plan.select("source", "source_size", "target", "whole", threshold.alias("threshold"), nearer.alias("at_threshold"))
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget_percent: int = BUDGET_PERCENT, repeats: int = REPEATS, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:

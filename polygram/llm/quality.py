@@ -102,9 +102,9 @@ def measures(text: Column) -> Column:
 NAMES = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_stop_words", "n_upper_words")
 
 
-def passes(rule: Rule) -> Column:
-    """True when a row with the measures passes; a ratio to nothing passes."""
-    value = F.col(rule.measure) if rule.per is None else F.col(rule.measure) / F.nullif(F.col(rule.per), F.lit(0))
+def passes(rule: Rule, m: Column) -> Column:
+    """True when measures `m` pass; a ratio to nothing passes."""
+    value = m[rule.measure] if rule.per is None else m[rule.measure] / F.nullif(m[rule.per], F.lit(0))
     held = F.lit(True)
     if rule.low is not None:
         held = held & F.coalesce(value >= F.lit(float(rule.low)), F.lit(True))
@@ -113,15 +113,31 @@ def passes(rule: Rule) -> Column:
     return held
 
 
+def verdict(text: Column, rules: tuple[Rule, ...] = RULES) -> Column:
+    """STRUCT of the measures, base_failed, failed_rules and kept. It's one expression, so a filter on it costs it once."""
+
+    def flat(m: Column) -> Column:
+        inner = {**dict.fromkeys(("n_words", "n_repeat_words", "n_stop_words", "n_upper_words"), "w"), **dict.fromkeys(("n_lines", "n_dup_lines"), "l")}
+        return F.struct(*((m[inner[n]][n] if n in inner else m[n]).alias(n) for n in NAMES))
+
+    def judged(m: Column) -> Column:
+        failed = F.array_compact(F.array(*(F.when(~passes(r, m), F.lit(r.name)) for r in rules))) if rules else F.array().cast("array<string>")
+        base = (m["n_words"] < 50) | (100 * m["n_repeat_words"] > 50 * m["n_words"])
+        return let(F.struct(base.alias("base"), failed.alias("failed")), lambda v: F.struct(*(m[n].alias(n) for n in NAMES), v["base"].alias("base_failed"), v["failed"].alias("failed_rules"), (~v["base"] & (F.size(v["failed"]) == 0)).alias("kept")))
+
+    return let(let(measures(text), flat), judged)
+
+
 def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
     """`docs` with the measures, base_failed, failed_rules (names) and kept."""
     own = {*NAMES, "base_failed", "failed_rules", "kept"}
-    rest = [c for c in docs.columns if c not in own]
-    with_m = docs.select(*(F.col(f"`{c}`") for c in rest), measures(F.col(text_col)).alias("_m"))
-    flat = with_m.select(*(F.col(f"`{c}`") for c in rest), *(F.col(f"_m.{'w.' if n in ('n_words', 'n_repeat_words', 'n_stop_words', 'n_upper_words') else 'l.' if n in ('n_lines', 'n_dup_lines') else ''}{n}").alias(n) for n in NAMES))
-    failed = F.array_compact(F.array(*(F.when(~passes(r), F.lit(r.name)) for r in rules))) if rules else F.array().cast("array<string>")
-    base = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return flat.withColumns({"base_failed": base, "failed_rules": failed}).withColumn("kept", ~F.col("base_failed") & (F.size("failed_rules") == 0))
+    rest = [F.col(f"`{c}`") for c in docs.columns if c not in own]
+    return docs.select(*rest, verdict(F.col(text_col), rules).alias("_verdict")).select(*rest, "_verdict.*")
+
+
+def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
+    """The rows of `docs` that pass, with their columns."""
+    return docs.where(verdict(F.col(text_col), rules)["kept"])
 
 
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
