@@ -7,13 +7,16 @@ the library's ids of whole texts.
 
 from __future__ import annotations
 
+import contextlib
 import os
 import re
 
 import numpy as np
 
 #: Words remembered by a worker; beyond it the memory starts anew.
-WORD_LIMIT = 500_000
+WORD_LIMIT = 250_000
+#: Words given to the library at once.
+SLICE = 6_000
 CHUNK = 48
 TRAILING = re.compile(rb"^(.*?[^.,;:!?])([.,;:!?]+)$", re.S)
 
@@ -57,6 +60,11 @@ class SubwordCache:
 
     def learn(self, items: set[bytes]) -> None:
         """Adds the ids of all words in `items`."""
+        items = list(items)
+        for i in range(0, len(items), SLICE):
+            self._learn(items[i : i + SLICE])
+
+    def _learn(self, items: list[bytes]) -> None:
         plain, trailed, other = [], [], []
         for word in items:
             if word.decode().isalpha():
@@ -74,7 +82,10 @@ class SubwordCache:
 
     def documents(self, texts: list[bytes]) -> list[bytes]:
         """The packed ids of each text (UTF-8 bytes)."""
-        split = [t.split() for t in texts]
+        return self.sequences([t.split() for t in texts])
+
+    def sequences(self, split: list[list[bytes]]) -> list[bytes]:
+        """The packed ids of each list of words."""
         known = self.known
         if len(known) > self.limit:
             known.clear()
@@ -87,6 +98,15 @@ class SubwordCache:
         return [b"".join(map(known.__getitem__, ws)) for ws in split]
 
 
+    def release(self) -> None:
+        """Forgets all words and gives freed memory back, so that an idle worker holds little."""
+        import ctypes
+
+        self.known.clear()
+        with contextlib.suppress(OSError, AttributeError):
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 _caches: dict[str, SubwordCache] = {}
 
 
@@ -103,7 +123,7 @@ def public_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-def text_groups(batch, n_bytes: int = 8 << 20):
+def text_groups(batch, n_bytes: int = 2 << 20):
     """(start, rows) slices of an Arrow text column so that each holds about `n_bytes` at most."""
     start, held = 0, 0
     values = batch.to_pylist() if not isinstance(batch, list) else batch
