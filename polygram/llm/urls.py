@@ -5,8 +5,8 @@ path, decides. Other URLs get a verdict from a multinomial naive Bayes model ove
 a unigram Viterbi pass splits each run of letters into the likeliest words, and path tokens follow.
 
 Word counts for the split come from all page texts and all URLs; the VOCABULARY most frequent words (a bound of the
-broadcast), with the topic words, are its dictionary. The model is fitted on at most SAMPLE rows chosen by a hash of
-the URL. A row of the sample is labelled block where a topic word of the fixed list is among the words of its host or
+broadcast), with the topic words, are its dictionary. The model is fitted on about SAMPLE rows chosen by a hash of
+the row. A row of the sample is labelled block where a topic word of the fixed list is among the words of its host or
 path, else allow. So the model also learns the company that blocked words keep.
 
 Defined results: a null url, or one without `://`, has an empty host and path, fits no rule and gets the prior's verdict
@@ -22,7 +22,7 @@ from collections.abc import Iterator
 from functools import lru_cache
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import lower_ascii, table, written
@@ -95,13 +95,18 @@ class Splitter:
 
 
 def dictionary(pages: DataFrame, url_col: str, html_col: str | None, size: int = VOCABULARY) -> dict[str, int]:
-    """The most frequent words of all texts and URLs with their counts; the topic words are always in it."""
+    """The most frequent words of all texts and URLs with their counts, at most `size`: words whose count ties at the cut are
+    left out together. The topic words are always in it."""
     parts = [pages.select(F.lower(F.regexp_replace(F.coalesce(F.col(url_col), F.lit("")), "(?s)^.*?://[^/?#]*", " ")).alias("t"))]
     if html_col is not None:
         parts.append(pages.select(F.lower(F.regexp_replace(F.coalesce(F.col(html_col), F.lit("")), "(?s)<(script|style)\\b.*?</\\1>|<[^>]*>", " ")).alias("t")))
     texts = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
     counted = texts.select(F.explode(F.split("t", r"[^\p{L}]+")).alias("w")).where(f"length(w) BETWEEN 2 AND {LONGEST}").groupBy("w").count()
-    top = {r.w: r["count"] for r in counted.orderBy(F.desc("count"), "w").limit(size).collect()}
+    counted = written(counted, "url-words")
+    # The least count that at most `size` words reach, from how many words have each count.
+    reach = F.sum("words").over(Window.orderBy(F.desc("count")))
+    least = counted.groupBy("count").agg(F.count("*").alias("words")).withColumn("reach", reach).where(F.col("reach") <= size).agg(F.min("count")).first()[0]
+    top = {r.w: r["count"] for r in counted.where(F.col("count") >= (least or 0)).collect()} if least is not None else {}
     return {w: 1 for w in TOPIC_WORDS} | top
 
 
@@ -120,8 +125,10 @@ class NaiveBayes:
 
 
 def fit(urls: DataFrame, splitter: Splitter, sample: int = SAMPLE, features: int = FEATURES) -> NaiveBayes:
-    """Fits the model on the `sample` rows (columns host, path) with the least hash, at most `features` features."""
-    chosen = urls.select("host", "path", F.xxhash64("host", "path").alias("k")).orderBy("k").limit(sample)
+    """Fits the model on about `sample` rows (page_id, host, path) with the least hash, at most `features` features."""
+    share = min(1.0, sample / max(1, urls.count()))
+    draw = F.pmod(F.xxhash64("page_id", "host", "path"), F.lit(1 << 30))
+    chosen = urls.where(draw < int(share * (1 << 30))).select("host", "path")
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
