@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.grams import char_grams, gram_set
+from ..functions.grams import char_grams, gram_set, let
 
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
 MODULUS = 1_000_003
@@ -13,22 +13,28 @@ MODULUS = 1_000_003
 
 def draw(number: Column, salt: int) -> Column:
     """A portable draw in [0, MODULUS) from an integer: the same in every engine."""
+    def step(a: int, b: int):
+        return lambda x: F.pmod((x * a + b) * (x % 1009 + 1), F.lit(MODULUS))
+
     x = F.pmod(number, F.lit(MODULUS)).cast("long")
     for a, b in ((48271, 11 + salt), (16807, 7919), (69621, 104729)):
-        x = F.pmod((x * a + b) * (x % 1009 + 1), F.lit(MODULUS))
+        x = let(x, step(a, b))
     return x
 
 
 def corrupt_word(word: Column, number: Column, percent: int = 100) -> Column:
     """`word` with one error, where the draw says so: substitution, deletion, insertion or transposition at a drawn place."""
     n = F.length(word)
-    at = (draw(number, 1) % F.greatest(n, F.lit(1)) + 1).cast("int")
-    letter = F.substring(F.lit(LETTERS), (draw(number, 2) % 26 + 1).cast("int"), F.lit(1))
-    head, tail = F.substring(word, F.lit(1), at - 1), F.substring(word, at + 1, n)
-    own, second = F.substring(word, at, F.lit(1)), F.substring(word, at + 1, F.lit(1))
-    kind = draw(number, 3) % 4
-    changed = F.when(kind == 0, F.concat(head, letter, tail)).when(kind == 1, F.concat(head, tail)).when(kind == 2, F.concat(head, letter, own, tail)).otherwise(F.concat(head, second, own, F.substring(word, at + 2, n)))
-    return F.when((n > 1) & (draw(number, 4) % 100 < percent), changed).otherwise(word)
+
+    def changed(d: Column) -> Column:
+        at = (d[0] % F.greatest(n, F.lit(1)) + 1).cast("int")
+        letter, kind = F.substring(F.lit(LETTERS), (d[1] % 26 + 1).cast("int"), F.lit(1)), d[2] % 4
+        head, tail = F.substring(word, F.lit(1), at - 1), F.substring(word, at + 1, n)
+        own, second = F.substring(word, at, F.lit(1)), F.substring(word, at + 1, F.lit(1))
+        made = F.when(kind == 0, F.concat(head, letter, tail)).when(kind == 1, F.concat(head, tail)).when(kind == 2, F.concat(head, letter, own, tail)).otherwise(F.concat(head, second, own, F.substring(word, at + 2, n)))
+        return F.when((n > 1) & (d[3] % 100 < percent), made).otherwise(word)
+
+    return let(F.array(*(draw(number, i) for i in range(1, 5))), changed)
 
 
 def corrupt_text(words: Column, doc_id: Column, percent: int) -> Column:
