@@ -7,9 +7,10 @@
    prefix is taken in order of list length, and a list of one node counts as used up.
 3. In the first merge, each node is held against one leader per list of its prefix (the node with the least hash for this
    list); links are confirmed on the full sets. In the second, only lists whose nodes are still in several components
-   remain; their nodes meet block against block, pairs of one component are left out, agreeing coordinates are counted
-   on the signatures, and pairs above the threshold are confirmed on the full sets. Both give all links that matter for
-   the components: a pair is left out only when its nodes are connected already.
+   remain; their nodes meet block against block. Agreeing coordinates are counted on the signatures, a pair counts in its
+   smallest common list only, and the nodes with a pair above the threshold bring their full sets to that cell, where all
+   their pairs are confirmed at once. No row is made for a pair, only for a link that joins two components of the cell;
+   a pair is left out only when its nodes are connected already.
 4. Components come from contraction rounds over the links, each written to the shared folder.
 
 A list with a third of all nodes is joined by its key under Spark's skew handling and met in blocks; it's never collected
@@ -34,7 +35,8 @@ from pyspark.sql import functions as F
 from .common import table, written
 
 COORDINATES, MATCHES = 32, 14
-BLOCK = 1024
+#: Nodes and shingles of a block, at most about.
+BLOCK, BLOCK_SHINGLES = 1024, 1_000_000
 WORD_MEMORY = 500_000
 _MASK = (1 << 64) - 1
 _odd = np.random.default_rng(20240101).integers(1, 1 << 63, 2 * COORDINATES + 8, dtype=np.uint64) | np.uint64(1)
@@ -165,43 +167,89 @@ def components(links: DataFrame, label: str = "components") -> DataFrame:
     return mapping
 
 
-def _block_pairs(cells: DataFrame) -> DataFrame:
-    """(a, b) with MATCHES agreeing coordinates and different components, of rows grouped by cell.
+def _by_cell(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple]]:
+    """Rows (key, i, j, block, ...) of one cell after the other; they come sorted by cell."""
+    held: list[tuple] = []
+    for batch in batches:
+        for r in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if held and held[0][:3] != r[:3]:
+                yield held
+                held = []
+            held.append(r)
+    if held:
+        yield held
 
-    A cell (list, i, j) holds block i and block j of a list's nodes; rows come sorted by cell.
-    """
 
-    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
+def _sides(rows: list[tuple]) -> tuple[list[tuple], list[tuple], bool]:
+    """The rows of block i and of block j; the same rows where the blocks are one."""
+    same = rows[0][1] == rows[0][2]
+    left = [r for r in rows if r[3] == r[1]]
+    return left, left if same else [r for r in rows if r[3] == r[2]], same
 
-        def flush() -> Iterator[pa.RecordBatch]:
-            if not held:
-                return
-            same = held[0][0][1] == held[0][0][2]
-            left = [r for r in held if r[1] == r[0][1]]
-            right = left if same else [r for r in held if r[1] == r[0][2]]
-            if not left or not right:
-                return
-            ls, rs = (np.array([r[4] for r in side], np.int64) for side in (left, right))
-            ln, rn = (np.array([r[2] for r in side], np.int64) for side in (left, right))
-            lc, rc = (np.array([r[3] for r in side], np.int64) for side in (left, right))
-            for k in range(len(left)):
-                near = (rs == ls[k]).sum(1) >= MATCHES
-                near &= (rc != lc[k]) & (rn > ln[k] if same else rn != ln[k])
-                if near.any():
-                    other = rn[near]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(other, ln[k])), pa.array(np.maximum(other, ln[k]))], names=["a", "b"])
 
-        for batch in batches:
-            key, i, j, block, node, comp, sig = (c.to_pylist() for c in batch.columns)
-            for r in zip(zip(key, i, j, strict=True), block, node, comp, sig, strict=True):
-                if held and held[0][0] != r[0]:
-                    yield from flush()
-                    held.clear()
-                held.append(r)
-        yield from flush()
+def _candidates(cells: DataFrame) -> DataFrame:
+    """The rows of cells that have a partner there: MATCHES agreeing coordinates, another component, and no smaller list in common."""
 
-    return cells.mapInArrow(pairs, "a long, b long")
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _by_cell(batches):
+            left, right, same = _sides(rows)
+            found: dict[tuple[int, int], tuple] = {}
+            if left and right:
+                sigs, nodes, comps = np.array([r[6] for r in right], np.int64), np.array([r[4] for r in right]), np.array([r[5] for r in right])
+                width = COORDINATES - MATCHES + 1
+                lists = np.array([r[7] + [rows[0][0]] * (width - len(r[7])) for r in right], np.int64)
+                for k, r in enumerate(left):
+                    near = np.flatnonzero((comps != r[5]) & (nodes != r[4]) & ((sigs == np.array(r[6], np.int64)).sum(1) >= MATCHES))
+                    near = near[near > k] if same else near
+                    for smaller in [x for x in r[7] if x < r[0]] if len(near) else ():
+                        near = near[~(lists[near] == smaller).any(1)]
+                    if len(near):
+                        found[r[3], r[4]] = r
+                        found |= {(right[o][3], right[o][4]): right[o] for o in near}
+            cols = list(zip(*(r[:6] for r in found.values()), strict=True)) or [()] * 6
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.int64(), *[pa.int32()] * 3, pa.int64(), pa.int64()], strict=True)], names=["key", "i", "j", "block", "node", "component"])
+
+    return cells.mapInArrow(of, "key long, i int, j int, block int, node long, component long")
+
+
+def _linked(cells: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) between components in each cell, by the full sets; a link between nodes that a cell has joined is left out."""
+
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _by_cell(batches):
+            left, right, same = _sides(rows)
+            if not left or not right:
+                continue
+            every = left if same else left + right
+            sets = [np.frombuffer(r[6], np.uint64) for r in every]
+            sizes = np.array([len(x) for x in sets])
+            code = np.unique(np.concatenate(sets), return_inverse=True)[1]
+            starts = np.concatenate([[0], np.cumsum(sizes)])
+            first = 0 if same else len(left)
+            codes, offsets = code[starts[first] :], starts[first:-1] - starts[first]
+            mark = np.zeros(int(code.max()) + 1, bool)
+            joined: dict[int, int] = {}
+
+            def root(c: int, joined: dict[int, int] = joined) -> int:
+                while c in joined:
+                    c = joined[c]
+                return c
+
+            links = []
+            for k, r in enumerate(left):
+                own = code[starts[k] : starts[k + 1]]
+                mark[own] = True
+                common = np.add.reduceat(mark[codes], offsets, dtype=np.int64)
+                mark[own] = False
+                good = np.flatnonzero(100 * common >= percent * (sizes[k] + sizes[first:] - common))
+                for o in good[good > k].tolist() if same else good.tolist():
+                    x, y = root(r[5]), root(right[o][5])
+                    if x != y:
+                        joined[max(x, y)] = min(x, y)
+                        links.append((min(r[4], right[o][4]), max(r[4], right[o][4])))
+            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in links], pa.int64()), pa.array([x[1] for x in links], pa.int64())], names=["a", "b"])
+
+    return cells.mapInArrow(of, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -220,7 +268,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     lists = written(lists.select("key", "n", "m.leader"), "lists")
     shared = posted.join(lists, "key").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("n", "key", "leader"))).alias("lists"))
     prefix = F.slice("lists", F.lit(1), F.greatest(F.lit(0), F.size("lists") - (MATCHES - 1)))
-    used = written(shared.where(F.size("lists") >= MATCHES).select("node", F.explode(prefix).alias("l")).select("node", "l.*"), "prefixes")
+    used = shared.where(F.size("lists") >= MATCHES).select("node", prefix.alias("lists"))
+    used = written(used.select("node", F.col("lists.key").alias("keys"), F.explode("lists").alias("l")).select("node", "keys", "l.key", "l.leader"), "prefixes")
 
     stars = used.where("node <> leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
     sets = written(_full_sets(texts, used.select(F.col("node").alias("doc_id")).distinct(), width), "shingles")
@@ -228,15 +277,19 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     named = components(first, "stars")
 
     # What is left: lists whose nodes are in several components, met block by block.
-    placed = used.select("node", "key").join(named, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    placed = used.select("node", "keys", "key").join(named, "node", "left").withColumn("component", F.coalesce("component", "node"))
     placed = written(placed, "placed")
-    mixed = placed.groupBy("key").agg(F.count("*").alias("n"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("key", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    sized = placed.join(rows.groupBy(F.col("doc_id").alias("node")).agg(F.max("n_shingles").alias("n_shingles")), "node")
+    mixed = sized.groupBy("key").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("held"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi")
+    mixed = mixed.select("key", F.greatest(F.ceil(F.col("n") / BLOCK), F.ceil(F.col("held") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     apart = placed.join(mixed, "key").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     apart = apart.join(nodes.select("node", "sig"), "node").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    cells = apart.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "component", "sig")
+    cells = apart.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "component", "sig", "keys")
     cells = cells.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
-    more = written(_block_pairs(cells).distinct(), "pairs")
-    final = components(first.unionByName(_confirmed(more, sets, percent)), "all") if more.take(1) else named
+    partnered = written(_candidates(cells), "cells")
+    full = partnered.join(sets.select("node", "shingles"), "node").select("key", "i", "j", "block", "node", "component", "shingles")
+    second = written(_linked(full.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j"), percent), "more-links")
+    final = components(first.unionByName(second), "all") if second.take(1) else named
 
     owner = nodes.join(final, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     return with_groups(rows, owner)
