@@ -81,8 +81,12 @@ def measures(text: Column) -> Column:
     lines = F.filter(F.split(text, "\n"), lambda x: F.btrim(x, F.lit(SPACES)) != "")
 
     def of_words(ws: Column) -> Column:
+        # Symbols are no spaces, so the words joined have them all; translate() would look up each character.
+        joined = F.array_join(ws, "")
         return F.struct(
             F.size(ws).cast("long").alias("n_words"),
+            F.length(joined).cast("long").alias("word_chars"),
+            F.regexp_count(joined, F.lit(f"[{SYMBOLS}]")).cast("long").alias("n_symbols"),
             repeated_window_words(ws).cast("long").alias("n_repeat_words"),
             F.size(F.filter(ws, lambda w: F.lower(w).isin(*STOP_WORDS))).cast("long").alias("n_stop_words"),
             F.size(F.filter(ws, lambda w: (F.upper(w) == w) & (F.lower(w) != w) & (F.length(w) > 1))).cast("long").alias("n_upper_words"),
@@ -94,8 +98,6 @@ def measures(text: Column) -> Column:
     return F.struct(
         let(word_list, of_words).alias("w"),
         let(lines, of_lines).alias("l"),
-        F.length(F.translate(text, SPACES, "")).cast("long").alias("word_chars"),
-        (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long").alias("n_symbols"),
     )
 
 
@@ -117,8 +119,7 @@ def verdict(text: Column, rules: tuple[Rule, ...] = RULES) -> Column:
     """STRUCT of the measures, base_failed, failed_rules and kept. It's one expression, so a filter on it costs it once."""
 
     def flat(m: Column) -> Column:
-        inner = {**dict.fromkeys(("n_words", "n_repeat_words", "n_stop_words", "n_upper_words"), "w"), **dict.fromkeys(("n_lines", "n_dup_lines"), "l")}
-        return F.struct(*((m[inner[n]][n] if n in inner else m[n]).alias(n) for n in NAMES))
+        return F.struct(*(m["l" if n in ("n_lines", "n_dup_lines") else "w"][n].alias(n) for n in NAMES))
 
     def judged(m: Column) -> Column:
         failed = F.array_compact(F.array(*(F.when(~passes(r, m), F.lit(r.name)) for r in rules))) if rules else F.array().cast("array<string>")
