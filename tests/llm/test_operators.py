@@ -227,3 +227,16 @@ def test_lm_scores(docs):
         assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (held[i], len(tokens[i]), sum(w in counts for w in tokens[i]), n)
         assert math.isclose(r.base_score, sum(math.log10((counts[w] + 1) / (n + v + 1)) for w in tokens[i]), rel_tol=1e-9)
         assert r.score < 0
+
+
+def test_training_windows_cover_whole_texts():
+    g = np.random.default_rng(2)
+    classes = g.integers(0, attention.CLASSES, 5000)
+    texts = [g.integers(0, 5000, n).astype("<u2") for n in (1, 2, 12, 13, 16, 17, 20_000)]
+    found = lmscore.tiles([t.tobytes() for t in texts], np.dtype("<u2"), classes)
+    x, y = found[:, 0], found[:, 1]
+    want = [classes[t] for t in texts]
+    assert y[y >= 0].tolist() == np.concatenate(want).tolist()
+    assert x[y >= 0].tolist() == [v for c in want for v in (attention.BEGIN, *c[:-1])]
+    long = found[-(-(-20_000 // attention.STRIDE)) :]
+    assert all((b[0, : -attention.STRIDE] == a[0, attention.STRIDE :]).all() for a, b in zip(long, long[1:], strict=False))
