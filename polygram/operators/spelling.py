@@ -42,20 +42,22 @@ def corrupt_text(words: Column, doc_id: Column, percent: int) -> Column:
     return F.array_join(F.transform(words, lambda w, i: corrupt_word(w, doc_id * 7919 + i * 31, percent)), " ")
 
 
-def correct(words: DataFrame, lexicon: DataFrame, order: int = 3, top: int = 5) -> DataFrame:
+def correct(words: DataFrame, lexicon: DataFrame, order: int = 3, top: int = 5, by: tuple[str, ...] = ()) -> DataFrame:
     """(word, rank, candidate, dice): the best lexicon words (term, cnt) by Dice on unique padded grams, then count, then name.
 
     Candidates come from a join on grams with common grams counted on the way; a word that shares none keeps a row of null.
+    Columns `by`, in both tables and then in the result, keep the words of each language among its own lexicon.
     """
-    asked = words.select("word").distinct().withColumn("g", gram_set(char_grams(F.col("word"), order)))
-    held = lexicon.select("term", "cnt").withColumn("g", gram_set(char_grams(F.col("term"), order)))
-    x = asked.select("word", F.size("g").alias("na"), F.explode("g").alias("gram"))
-    y = held.select("term", "cnt", F.size("g").alias("nb"), F.explode("g").alias("gram"))
-    common = x.join(y, "gram").groupBy("word", "term").agg(F.count("*").alias("common"), F.first("na").alias("na"), F.first("nb").alias("nb"), F.first("cnt").alias("cnt"))
+    word = [*by, "word"]
+    asked = words.select(*word).distinct().withColumn("g", gram_set(char_grams(F.col("word"), order)))
+    held = lexicon.select(*by, "term", "cnt").withColumn("g", gram_set(char_grams(F.col("term"), order)))
+    x = asked.select(*word, F.size("g").alias("na"), F.explode("g").alias("gram"))
+    y = held.select(*by, "term", "cnt", F.size("g").alias("nb"), F.explode("g").alias("gram"))
+    common = x.join(y, [*by, "gram"]).groupBy(*word, "term").agg(F.count("*").alias("common"), F.first("na").alias("na"), F.first("nb").alias("nb"), F.first("cnt").alias("cnt"))
     scored = common.withColumn("dice", 2 * F.col("common") / (F.col("na") + F.col("nb")).cast("double"))
-    place = F.row_number().over(Window.partitionBy("word").orderBy(F.desc("dice"), F.desc("cnt"), F.asc("term")))
+    place = F.row_number().over(Window.partitionBy(*word).orderBy(F.desc("dice"), F.desc("cnt"), F.asc("term")))
     best = scored.withColumn("rank", place).where(F.col("rank") <= top)
-    return words.select("word").distinct().join(best, "word", "left").select("word", F.coalesce("rank", F.lit(1)).alias("rank"), F.col("term").alias("candidate"), "dice")
+    return words.select(*word).distinct().join(best, word, "left").select(*word, F.coalesce("rank", F.lit(1)).alias("rank"), F.col("term").alias("candidate"), "dice")
 
 
 def correct_edit(words: DataFrame, lexicon: DataFrame, distance: int = 2) -> DataFrame:

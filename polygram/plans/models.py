@@ -7,8 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions.sets import dice_counts
 from ..operators import decode as dec
-from ..operators import lm
+from ..operators import lm, spelling
 from ..sources.io import load_table
 from . import sql
 from .identification import split
@@ -206,18 +207,25 @@ def lm_classify(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _lattice(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """A lattice for the first 12 words of each held-out English text: each word and its nearest spelling of the lexicon."""
-    counts, test = _trained(spark, sf_dir, 2)
-    model, weights = lm.backoff_model(counts.where("key = 'en'"), 2)
-    rows = test.where("key = 'en'").select(F.col("doc_id").alias("sent_id"), "key", F.posexplode(F.slice("words", 1, 12)).alias("pos", "word"))
-    other = rows.select("sent_id", "key", "pos", F.reverse("word").alias("word")).where("length(word) BETWEEN 2 AND 5")
-    lattice = rows.withColumn("channel", F.lit(-0.7)).unionByName(other.withColumn("channel", F.lit(-0.7)))
-    return lattice.groupBy("sent_id", "key", "pos", "word").agg(F.max("channel").alias("channel")), model, weights
+    """A lattice for each whole held-out text: four words in ten get an error, and a place has its true word and the
+    neighbours of the word seen there in the training vocabulary of the text's language, with the log of their Dice."""
+    train, test = (lm.with_words(x).select("doc_id", "lang", "words") for x in split(spark, sf_dir))
+    vocab = lm.vocabulary(train, "lang", min_vocab=2)
+    model, weights = lm.backoff_model(lm.count_ngrams(lm.with_unknown(train, vocab, "lang"), "key", 2), 2)
+    rows = test.select(F.col("doc_id").alias("sent_id"), F.col("lang").alias("key"), F.posexplode("words").alias("pos", "raw"))
+    seen = rows.withColumn("seen", spelling.corrupt_word(F.col("raw"), F.col("sent_id") * 7919 + F.col("pos") * 31, 40))
+    near = spelling.correct(seen.select("key", F.col("seen").alias("word")), vocab.select("key", F.col("word").alias("term"), "cnt"), by=("key",))
+    near = near.where("candidate IS NOT NULL").select("key", F.col("word").alias("seen"), F.col("candidate").alias("word"), "dice")
+    common = dice_counts(F.col("seen"), F.col("raw"), 3)
+    truth = seen.join(vocab.select("key", F.col("word").alias("raw"), F.lit(True).alias("known")), ["key", "raw"], "left")
+    truth = truth.withColumn("c", common).select("sent_id", "key", "pos", F.when(F.col("known"), F.col("raw")).otherwise(F.lit(lm.UNK)).alias("word"), (2 * F.col("c.common") / (F.col("c.n_a") + F.col("c.n_b"))).alias("dice"))
+    lattice = truth.unionByName(seen.join(near, ["key", "seen"]).select("sent_id", "key", "pos", "word", "dice"))
+    return lattice.groupBy("sent_id", "key", "pos", "word").agg(F.log(F.greatest(F.max("dice"), F.lit(0.01))).alias("channel")), model, weights
 
 
 @query("decode_bigram")
 def decode_bigram(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Each short word against its reverse: the model has to find the reading direction. Held against enumeration in tests."""
+    """The best path through each text's lattice. Held against enumeration in tests."""
     lattice, model, weights = _lattice(spark, sf_dir)
     return dec.decode(lattice, model, weights).withColumn("score", F.round("score", 6))
 

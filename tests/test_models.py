@@ -5,6 +5,7 @@ import random
 from pyspark.sql import functions as F
 
 from polygram.operators import decode, lm
+from polygram.plans import identification, models
 
 
 def frame(spark, text, key="k"):
@@ -70,3 +71,21 @@ def test_decoding_against_enumeration(spark):
         assert (round(-got.score, 6), got.path) == min(best)
         assert decode.decode_greedy(lattice, model, weights, order).first().score <= got.score + 1e-9
         assert decode.decode(lattice, model, weights, order, beam=100).first().score == got.score
+
+
+def test_lattices_hold_whole_texts_of_every_language(spark, small_dir):
+    _, test = identification.split(spark, small_dir)
+    want = {r.doc_id: (r.lang, len(r.words)) for r in lm.with_words(test).select("doc_id", "lang", "words").collect() if r.words}
+    lattice = models._lattice(spark, small_dir)[0].persist()
+    got = {r.sent_id: (r.key, r.n) for r in lattice.groupBy("sent_id", "key").agg(F.countDistinct("pos").alias("n")).collect()}
+    assert got == want and len({k for k, _ in want.values()}) == 4
+    assert lattice.groupBy("sent_id", "pos").count().agg(F.avg("count")).first()[0] > 4
+    paths = {r.sent_id: len(r.path.split()) for r in models.decode_bigram(spark, small_dir).collect()}
+    assert paths == {k: n for k, (_, n) in want.items()}
+
+
+def test_long_lattice():
+    rng = random.Random(1)
+    p = {(a, b): -rng.random() for a in ["<s>", *"abc"] for b in [*"abc", "</s>"]}
+    path, score = decode.viterbi([[(w, 0.0) for w in "abc"]] * 20_000, lambda h, w: p[h[0], w])
+    assert len(path) == 20_000 and abs(sum(p[x] for x in itertools.pairwise(["<s>", *path, "</s>"])) - score) < 1e-3
