@@ -10,7 +10,9 @@ threshold are removed from the host's pages.
 Entropy needs pages to compare and can't tell an advert drawn at random from an article, so declared roles come first:
 elements (nav, header, footer, aside, form, ...) and class or id words of menus, notices, adverts and comments are not
 article text, and where a page declares an article (or main) branch, the text is taken from there; the tree then prunes
-within it. Hosts with under MIN_PAGES pages with a node aren't pruned there.
+within it. Hosts with under MIN_PAGES pages with a node aren't pruned there. Class and id words and forms only hint: they
+don't count on html, body, main and article, on branches around at least half of the declared articles' text, and on
+branches with more than half of the page's text.
 
 The tree is made of counts per (host, node, style or text), so a host with a third of all pages is only a few larger
 counts; its noisy nodes meet the pages under a salt.
@@ -45,7 +47,9 @@ BLOCKS = frozenset(
     "blockquote pre figure figcaption form fieldset address details summary hr center dialog menu hgroup search".split()
 )
 VOID = frozenset("br hr img input meta link area base col embed source track wbr".split())
-NOISE = frozenset("nav footer aside form menu dialog search fieldset button".split())
+NOISE = frozenset("nav footer aside menu dialog search fieldset button".split())
+#: On these no class word counts.
+ROOTS = frozenset(("html", "body", "main", "article"))
 NOISE_WORDS = frozenset(
     "ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner sidebar menu nav navbar navigation breadcrumb breadcrumbs footer masthead "
     "cookie cookies consent gdpr notice popup modal overlay newsletter subscribe signup login share sharing social comment comments disqus respond replies related recommended "
@@ -74,17 +78,42 @@ def _end_of(name: str) -> re.Pattern:
 
 
 class Element:
-    __slots__ = ("children", "noise", "main", "node", "path", "tag", "in_header")
+    """`hard` and `soft`: noise by what the element is, and by its words only; `head`, `soft_head`: an article's own header
+    likewise. `declared` is the outermost article around it, `n` the text of its branch, `articles` that of articles in it."""
 
-    def __init__(self, tag: str, path: str, noise: bool, main: bool, in_header: bool):
-        self.tag, self.path, self.noise, self.main, self.in_header = tag, path, noise, main, in_header
-        self.node, self.children = _hash(path), []
+    __slots__ = ("articles", "children", "declared", "hard", "head", "in_header", "n", "node", "noise", "path", "soft", "soft_head", "tag", "up")
 
+    def __init__(self, tag: str, path: str, up: "Element | None", hard: bool = False, soft: bool = False, head: bool = False, soft_head: bool = False, main: bool = False):
+        self.tag, self.path, self.up, self.soft, self.head, self.soft_head = tag, path, up, soft, head, soft_head
+        self.hard = hard or (up is not None and up.hard)
+        self.declared = (up.declared if up else None) or (self if main else None)
+        self.node, self.children, self.n, self.articles, self.noise, self.in_header = _hash(path), [], 0, 0, False, False
 
-def _hints(attrs: str) -> tuple[set[str], str]:
-    """Words of class, id and role, and the name that the path shows."""
+
+def _roles(elements: list[Element], held: list[tuple[Element, str]]) -> None:
+    """Sets `noise` and `in_header` of a page's elements (parents first) by the text that each branch holds."""
+    total = articles = 0
+    for e, text in held:
+        if e.hard:
+            continue
+        n, at, around = len(text), e, False
+        total += n
+        articles += n if e.declared else 0
+        while at is not None:
+            at.n += n
+            around = around or at is e.declared
+            at.articles += n if around else 0
+            at = at.up
+    for e in elements:
+        counts = not (e.tag in ROOTS or 2 * e.n > total or (e.articles and 2 * e.articles >= articles))
+        e.noise = e.hard or e.up.noise or (e.soft and counts)
+        e.in_header = e.up.in_header or e.head or (e.soft_head and counts)
+
+
+def _hints(attrs: str) -> tuple[set[str], str, bool]:
+    """Words of class, id and role, the name that the path shows, and whether the element is hidden."""
     words: set[str] = set()
-    shown = ""
+    shown, shut = "", False
     for m in HINT.finditer(attrs):
         key, value = m[1].lower(), (m[2] or m[3] or m[4] or "").lower()
         if key in ("class", "id", "role"):
@@ -93,14 +122,18 @@ def _hints(attrs: str) -> tuple[set[str], str]:
             if key == "class":
                 shown = "." + ".".join(sorted(value.split()))
         elif key == "hidden" or key == "aria-hidden" and value == "true" or key == "style" and re.search(r"display\s*:\s*none", value):
-            words.add("hidden")
-    return words, shown
+            shut = True
+    return words, shown, shut
 
 
 def page_blocks(source: str) -> tuple[list[tuple[int, int, str]], list[tuple[int, int, int]]]:
     """((node, role, text) of the blocks in page order, (node, parent, style) of the element nodes) of a page."""
-    root = Element("", "", False, False, False)
-    stack, blocks, shapes, text = [root], [], [], []
+    root = Element("", "", None)
+    stack, elements, held, shapes, text = [root], [], [], [], []
+
+    def push(e: Element) -> None:
+        stack.append(e)
+        elements.append(e)
 
     def flush() -> None:
         if text:
@@ -108,7 +141,7 @@ def page_blocks(source: str) -> tuple[list[tuple[int, int, str]], list[tuple[int
             text.clear()
             if joined:
                 e = stack[-1]
-                blocks.append((e.node, DROP if e.noise or (e.in_header and e.tag not in HEADINGS) else KEEP if e.main else NEUTRAL, joined))
+                held.append((e, joined))
                 e.children.append("#")
 
     def close() -> None:
@@ -140,7 +173,7 @@ def page_blocks(source: str) -> tuple[list[tuple[int, int, str]], list[tuple[int
             if name == "button":
                 flush()
                 if not closing:
-                    stack.append(Element(name, f"{stack[-1].path}/{name}", True, stack[-1].main, stack[-1].in_header))
+                    push(Element(name, f"{stack[-1].path}/{name}", stack[-1], True))
                 elif any(e.tag == name for e in stack[1:]):
                     while stack[-1].tag != name:
                         close()
@@ -160,19 +193,20 @@ def page_blocks(source: str) -> tuple[list[tuple[int, int, str]], list[tuple[int
                 close()
         if name in VOID:
             continue
-        words, shown = _hints(m[3] or "") if m[3] else (set(), "")
+        words, shown, shut = _hints(m[3] or "") if m[3] else (set(), "", False)
         above = stack[-1]
-        noise = above.noise or name in NOISE or name == "head" or bool(words & NOISE_WORDS) or "hidden" in words
-        main = above.main or name in ("article", "main") or bool(words & {"main", "article"})
-        header = name == "header" or bool(words & {"header", "banner"})
+        main = name in ("article", "main") or bool(words & {"main", "article"})
+        named = bool(words & {"header", "banner"})
         # A page's header is no article text; of an article's own header, headings are.
-        noise = noise or (header and not above.main)
+        hard = name in NOISE or name == "head" or shut or (name == "header" and not above.declared)
+        soft = name == "form" or bool(words & NOISE_WORDS) or "hidden" in words or (named and not above.declared)
         above.children.append(name + shown)
-        stack.append(Element(name, f"{above.path}/{name}{shown}", noise, main, above.in_header or (header and above.main)))
+        push(Element(name, f"{above.path}/{name}{shown}", above, hard, soft, name == "header" and above.declared is not None, named and above.declared is not None, main))
     flush()
     while len(stack) > 1:
         close()
-    return blocks, shapes
+    _roles(elements, held)
+    return [(e.node, DROP if e.noise or (e.in_header and e.tag not in HEADINGS) else KEEP if e.declared else NEUTRAL, joined) for e, joined in held], shapes
 
 
 def page_shapes(blocks: list[tuple[int, int, str]], shapes: list[tuple[int, int, int]]) -> list[tuple]:

@@ -202,6 +202,17 @@ def test_html(spark):
     assert many == {i: f"story {i} is new\n\nand {i * 7}" for i in range(20)}
 
 
+def test_hints_do_not_lose_the_article():
+    def text(page):
+        return html_text.main_text(html_text.page_blocks(page)[0], set())
+
+    story, ad = "<p>a story of some length</p>", "<div class=ad>buy</div>"
+    for around in ("<body class='has-sidebar'>%s", "<html class=cookies><body>%s", "<article class='post no-comments'>%s</article>", "<main class='with-header'>%s</main>", "<div id=skip-target><article>%s</article></div>", "<form>%s</form>", "<body class='overflow-hidden'>%s", "<div class='has-sidebar'>%s</div>"):
+        assert text(around % (story + ad)) == "a story of some length", around
+    assert text(f"<article>{story}</article><div class=related><article>other</article></div>") == "a story of some length"
+    assert text(f"<nav>{story}</nav><div>x</div>") == "x" and text(f"<div style='display:none'>{story}</div><p>x") == "x"
+
+
 def test_attention_gradients():
     g = np.random.default_rng(0)
     p = {k: v.astype(np.float64) for k, v in attention.initial(np.ones(attention.CLASSES)).items()}
