@@ -14,6 +14,9 @@ within it. Hosts with under MIN_PAGES pages with a node aren't pruned there. Cla
 don't count on html, body, main and article, on branches around at least half of the declared articles' text, and on
 branches with more than half of the page's text.
 
+Pages of a host with the same blocks are one page of its tree, so copies aren't taken for decoration; a page that the tree
+would still remove whole is kept.
+
 The tree is made of counts per (host, node, style or text), so a host with a third of all pages is only a few larger
 counts; its noisy nodes meet the pages under a salt.
 
@@ -23,6 +26,7 @@ own; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import hashlib
 import html
 import math
 import re
@@ -219,19 +223,22 @@ def page_shapes(blocks: list[tuple[int, int, str]], shapes: list[tuple[int, int,
 
 
 def tree_rows(pages: DataFrame) -> DataFrame:
-    """Rows of SHAPES for pages (host, html)."""
-    names, kinds = [x.split()[0] for x in SHAPES.split(", ")], [pa.string(), *[pa.int64()] * 4]
+    """Rows of SHAPES for pages (host, html); pages of a host with the same blocks are one."""
+    names = [x.split()[0] for x in SHAPES.split(", ")][1:]
+    shape = pa.list_(pa.struct([(x, pa.int64()) for x in names]))
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows: list[tuple] = []
-            for host, source in zip(*batch.columns, strict=True):
-                h = host.as_py()
-                rows += [(h, *r) for r in page_shapes(*page_blocks(source.as_py()))]
-            cols = list(zip(*rows, strict=True)) or [()] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=names)
+            digests, found = [], []
+            for source in batch.column(1):
+                blocks, shapes = page_blocks(source.as_py())
+                digests.append(hashlib.blake2b(repr([(node, text) for node, _, text in blocks]).encode("utf-8", "surrogatepass"), digest_size=16).digest())
+                found.append([dict(zip(names, r, strict=True)) for r in page_shapes(blocks, shapes)])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(digests, pa.binary()), pa.array(found, shape)], names=["host", "digest", "rows"])
 
-    return pages.select("host", "html").mapInArrow(of, SHAPES)
+    fields = ", ".join(f"{x}: long" for x in names)
+    once = pages.select("host", "html").mapInArrow(of, f"host string, digest binary, rows array<struct<{fields}>>").groupBy("host", "digest").agg(F.min("rows").alias("rows"))
+    return once.select("host", F.explode("rows").alias("r")).select("host", "r.*")
 
 
 def node_statistics(rows: DataFrame) -> DataFrame:
@@ -281,10 +288,10 @@ def _noisy_nodes(nodes: pd.DataFrame) -> pd.DataFrame:
 def main_text(blocks: list[tuple[int, int, str]], noisy: frozenset | set) -> str:
     """Blocks of the declared article, or of the whole page where none is declared, without those of noisy nodes.
 
-    A declared article that the tree would remove whole is kept: its pages are copies, not decoration.
+    What the tree would remove whole is kept: its pages are copies, not decoration.
     """
-    article = [(node, text) for node, role, text in blocks if role == KEEP]
-    kept = [text for node, text in article or [(n, t) for n, role, t in blocks if role >= NEUTRAL] if node not in noisy]
+    article = [(node, text) for node, role, text in blocks if role == KEEP] or [(n, t) for n, role, t in blocks if role == NEUTRAL]
+    kept = [text for node, text in article if node not in noisy]
     return "\n\n".join(kept or [text for _, text in article])
 
 

@@ -213,6 +213,16 @@ def test_hints_do_not_lose_the_article():
     assert text(f"<nav>{story}</nav><div>x</div>") == "x" and text(f"<div style='display:none'>{story}</div><p>x") == "x"
 
 
+def test_copies_are_not_decoration(spark):
+    pages = [(i, "http://same/", "<div class=story><p>a copy</p></div>") for i in range(8)]
+    pages += [(100 + i, "http://two/", f"<div class=story><h1>head</h1><p>text {i % 2}</p>{'<pre>only one</pre>' if i % 2 else ''}</div>") for i in range(40)]
+    pages += [(200 + i, "http://ten/", f"<div class=top><p>always here</p></div><div class=story><p>story {i % 10}</p>{'<pre>part</pre>' if i % 10 == 3 else ''}</div>") for i in range(100)]
+    got = {r.page_id: r.text for r in rows(html_text.extract(spark.createDataFrame(pages, "page_id long, url string, html string")))}
+    assert all(got[i] == "a copy" for i in range(8))
+    assert all(got[100 + i] == ("head\n\ntext 1\n\nonly one" if i % 2 else "head\n\ntext 0") for i in range(40))
+    assert all(got[200 + i] == f"story {i % 10}" + ("\n\npart" if i % 10 == 3 else "") for i in range(100))
+
+
 def test_attention_gradients():
     g = np.random.default_rng(0)
     p = {k: v.astype(np.float64) for k, v in attention.initial(np.ones(attention.CLASSES)).items()}
