@@ -60,16 +60,17 @@ def correct(words: DataFrame, lexicon: DataFrame, order: int = 3, top: int = 5,
     return words.select(*word).distinct().join(best, word, "left").select(*word, F.coalesce("rank", F.lit(1)).alias("rank"), F.col("term").alias("candidate"), "dice")
 
 
-def correct_edit(words: DataFrame, lexicon: DataFrame, distance: int = 2) -> DataFrame:
-    """(word, candidate, edits): the baseline by edit distance, least first, then count, then name.
+def correct_edit(words: DataFrame, lexicon: DataFrame, distance: int = 2, by: tuple[str, ...] = ()) -> DataFrame:
+    """(word, candidate, edits): the baseline by edit distance, least first, then count, then name; `by` as in `correct`.
 
     Words meet those of every length in reach through an equi-join on the length.
     """
-    asked = words.select("word").distinct().withColumn("len", F.explode(F.sequence(F.length("word") - distance, F.length("word") + distance)))
-    pairs = asked.join(lexicon.select("term", "cnt", F.length("term").alias("len")), "len")
+    word = [*by, "word"]
+    asked = words.select(*word).distinct().withColumn("len", F.explode(F.sequence(F.length("word") - distance, F.length("word") + distance)))
+    pairs = asked.join(lexicon.select(*by, "term", "cnt", F.length("term").alias("len")), [*by, "len"])
     near = pairs.withColumn("edits", F.levenshtein("word", "term")).where(F.col("edits") <= distance)
-    best = near.groupBy("word").agg(F.min(F.struct("edits", (-F.col("cnt")).alias("c"), "term")).alias("m"))
-    return words.select("word").distinct().join(best, "word", "left").select("word", F.col("m.term").alias("candidate"), F.col("m.edits").alias("edits"))
+    best = near.groupBy(*word).agg(F.min(F.struct("edits", (-F.col("cnt")).alias("c"), "term")).alias("m"))
+    return words.select(*word).distinct().join(best, word, "left").select(*word, F.col("m.term").alias("candidate"), F.col("m.edits").alias("edits"))
 
 
 def rerank(candidates: DataFrame, scores: DataFrame, weight: float = 1.0) -> DataFrame:

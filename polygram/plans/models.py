@@ -136,6 +136,14 @@ def lm_next_word(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm.predict_next(*lm.backoff_model(counts, 2), histories).withColumn("prob", F.round("prob", 6))
 
 
+@query("lm_next_word_whole")
+def lm_next_word_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The likeliest words after every history of every language; no SQL, as it would pair each history with all words."""
+    counts, _ = _trained(spark, sf_dir, 2)
+    histories = counts.where("ord = 1").where(~F.col("word").isin(lm.EOS, lm.UNK)).select("key", F.col("word").alias("hist"))
+    return lm.predict_next(*lm.backoff_model(counts, 2), histories).withColumn("prob", F.round("prob", 6))
+
+
 def _priorities(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A customer's orders in time as a text over five words."""
     orders = load_table(spark, sf_dir, "orders", ["o_custkey", "o_orderkey", "o_orderdate", "o_orderpriority"])

@@ -1,5 +1,6 @@
 from polygram.operators import similarity, spelling, stemming
-from polygram.plans.similarity import terms
+from polygram.plans import catalog
+from polygram.plans.similarity import asked_whole, terms
 
 
 def test_prefixes_lose_nothing(spark, small_dir):
@@ -31,3 +32,13 @@ def test_correction(spark):
     assert got["langauge", 1] == "language" and got["model", 1] == "model" and got["zzz", 1] is None
     edit = {r.word: r.candidate for r in spelling.correct_edit(words, lexicon).collect()}
     assert edit == {"langauge": "language", "model": "model", "zzz": None}
+
+
+def test_whole_vocabulary_is_asked(spark, small_dir):
+    words, lexicon = asked_whole(spark, small_dir)
+    assert words.count() == lexicon.count() > 1000 and {r.lang for r in words.select("lang").distinct().collect()} == {"de", "en", "es", "fr"}
+    small = spark.createDataFrame([("en", "model", 9), ("de", "modell", 5)], "lang string, term string, cnt long")
+    asked = spark.createDataFrame([("en", "modell"), ("de", "model")], "lang string, word string")
+    assert {(r.lang, r.candidate) for r in spelling.correct(asked, small, by=("lang",)).collect()} == {("en", "model"), ("de", "modell")}
+    assert {(r.lang, r.candidate, r.edits) for r in spelling.correct_edit(asked, small, by=("lang",)).collect()} == {("en", "model", 1), ("de", "modell", 1)}
+    assert {"spell_trigram_whole", "spell_bigram_whole", "spell_edit_baseline_whole", "spell_rate_whole", "lm_next_word_whole"} <= set(catalog.QUERIES)
