@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.text import tokens
 from ..operators import codestream, measures, retrieval, rules, vectors
+from ..operators.profiles import stop_words
 from ..operators.spelling import corrupt_text
 from ..sources.io import load_table
 from . import sql
@@ -197,15 +198,42 @@ def wordgram_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.wordgram_features(documents(spark, sf_dir), 3, 5).groupBy("feature").agg(F.count("*").alias("df"))
 
 
+def without_stop_words(docs: DataFrame, stop: DataFrame) -> DataFrame:
+    """Documents (doc_id, lang, text, ...) whose text is their words without the stop words (key, word) of their language."""
+    lists = stop.groupBy(F.col("key").alias("lang")).agg(F.collect_set("word").alias("stop"))
+    kept = F.filter(tokens(F.col("text")), lambda w: ~F.coalesce(F.array_contains("stop", w), F.lit(False)))
+    return docs.join(lists, "lang", "left").withColumn("text", F.array_join(kept, " ")).drop("stop")
+
+
+@query("wordgram_features_whole")
+def wordgram_features_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Word grams of length 1 to 5 after stop words go; no SQL."""
+    docs = documents(spark, sf_dir)
+    return rules.wordgram_features(without_stop_words(docs, stop_words(docs, "lang")), 5).groupBy("feature").agg(F.count("*").alias("df"))
+
+
+def ablation(train: DataFrame, test: DataFrame, targets: dict[str, Column], longest: int = 5) -> list[tuple]:
+    """(target, max_n, n_rules, n, n_right) of rules learned for each target by the longest word gram that they may use."""
+    out = []
+    for n in range(1, longest + 1):
+        features, seen = rules.wordgram_features(train, n).persist(), rules.wordgram_features(test, n, 1).persist()
+        for name, label in targets.items():
+            found = rules.learn_rules(features, train.select("doc_id", label.alias("label")))
+            pred = rules.apply_rules(seen, test, found).join(test.select("doc_id", label.alias("label")), "doc_id")
+            row = pred.agg(F.count("*").alias("n"), F.sum((F.col("pred") == F.col("label")).cast("long")).alias("r")).first()
+            out.append((name, n, len(found), row.n, row.r))
+        features.unpersist()
+        seen.unpersist()
+    return out
+
+
 @query("rule_ablation")
 def rule_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Accuracy of learned rules for toxic texts by the longest word gram that they may use."""
-    labels = load_table(spark, sf_dir, "labels").select("doc_id", F.col("toxic").alias("label"))
-    train, test = (x.join(labels, "doc_id").select("doc_id", "text", "label") for x in split(spark, sf_dir))
-    out = []
-    for n in (1, 2, 3):
-        found = rules.learn_rules(rules.wordgram_features(train, n), train.select("doc_id", "label"), max_rules=3, max_len=1)
-        pred = rules.apply_rules(rules.wordgram_features(test, n, 1), test, found).join(test.select("doc_id", "label"), "doc_id")
-        row = pred.agg(F.count("*").alias("n"), F.sum((F.col("pred") == F.col("label")).cast("long")).alias("r")).first()
-        out.append((n, len(found), row.n, row.r))
-    return spark.createDataFrame(out, "max_n int, n_rules int, n long, n_right long")
+    """Accuracy of learned rules for quality, toxic and each language by the longest word gram that they may use."""
+    labels = load_table(spark, sf_dir, "labels").select("doc_id", "quality", "toxic")
+    train, test = split(spark, sf_dir)
+    stop = stop_words(train, "lang")
+    train, test = (without_stop_words(x, stop).join(labels, "doc_id").select("doc_id", "lang", "text", "quality", "toxic") for x in (train, test))
+    langs = sorted(r.lang for r in train.select("lang").where("lang IS NOT NULL").distinct().collect())
+    targets = {x: F.col(x).cast("int") for x in ("quality", "toxic")} | {f"lang {x}": F.coalesce(F.col("lang") == x, F.lit(False)).cast("int") for x in langs}
+    return spark.createDataFrame(ablation(train, test, targets), "target string, max_n int, n_rules int, n long, n_right long")
