@@ -1,6 +1,6 @@
 from polygram.operators import similarity, spelling, stemming
 from polygram.plans import catalog
-from polygram.plans.similarity import asked_whole, terms
+from polygram.plans.similarity import asked_whole, dice_join_keyed, keyed_words, terms
 
 
 def test_prefixes_lose_nothing(spark, small_dir):
@@ -42,3 +42,11 @@ def test_whole_vocabulary_is_asked(spark, small_dir):
     assert {(r.lang, r.candidate) for r in spelling.correct(asked, small, by=("lang",)).collect()} == {("en", "model"), ("de", "modell")}
     assert {(r.lang, r.candidate, r.edits) for r in spelling.correct_edit(asked, small, by=("lang",)).collect()} == {("en", "model", 1), ("de", "modell", 1)}
     assert {"spell_trigram_whole", "spell_bigram_whole", "spell_edit_baseline_whole", "spell_rate_whole", "lm_next_word_whole"} <= set(catalog.QUERIES)
+
+
+def test_whole_vocabularies_are_joined_by_language(spark, small_dir):
+    held = {r.term.split("\t")[0] for r in keyed_words(spark, small_dir).select("term").collect()}
+    assert held == {"de", "en", "es", "fr", "part"}
+    words = spark.createDataFrame([(t,) for t in ("en\tmodelling", "en\tmodellings", "de\tmodelling", "part\tblue")], "term string")
+    assert [(r.a, r.b) for r in dice_join_keyed(words, 4, 5).collect()] == [("en\tmodelling", "en\tmodellings")]
+    assert {"stem_edges_whole", "stem_clusters_whole", "stem_map_whole", "stem_prefix_whole", "stem_tree_whole", "dice_join_trigram_whole"} <= set(catalog.QUERIES)
