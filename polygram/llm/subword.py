@@ -1,28 +1,33 @@
 """Ids of a public tokenizer for whole texts, word by word through a bounded memory.
 
-The tokenizer drops white space before it splits, so the ids of a text are those of its words in order.
-The library encodes each word that isn't remembered; `tests/llm/test_subword.py` holds the result against
-the library's ids of whole texts.
+The tokenizer drops white space before it splits and lower-cases, so the ids of a text are those of its words in order, and
+ASCII capitals are lowered before the words are looked up (not in texts with the opening of a special token, whose spelling
+counts). The library encodes each word that isn't remembered; `tests/llm/test_operators.py` holds the result against the
+library's ids of whole texts.
 """
 
 from __future__ import annotations
 
 import contextlib
 import os
-import re
 
 import numpy as np
 
-#: Words remembered by a worker; beyond it the memory starts anew.
+#: Words in each of the two generations that a worker remembers.
 WORD_LIMIT = 250_000
-#: Words given to the library at once.
-SLICE = 6_000
-CHUNK = 48
-TRAILING = re.compile(rb"^(.*?[^.,;:!?])([.,;:!?]+)$", re.S)
+#: Words given to the library at once, and words in one of its texts.
+SLICE, CHUNK = 20_000, 400
+#: ASCII marks that end a word; behind letters they are a token group of their own.
+MARKS = b"!\"#$%&()*+,-./:;<=>?@[]^_`{|}~"
+SPECIAL = b"<|"
 
 
 class SubwordCache:
-    """Maps words (bytes without ASCII white space) to their ids as little-endian unsigned integers."""
+    """Maps words (bytes without ASCII white space) to their ids as little-endian unsigned integers.
+
+    Words live in two generations: a full one becomes the old one, and words that are met again move to the new one, so
+    frequent words are never forgotten and at most 2 * `limit` words, and those of one group of texts, are held.
+    """
 
     def __init__(self, path: str, limit: int = WORD_LIMIT):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -33,6 +38,7 @@ class SubwordCache:
         self.dtype = np.dtype("<u2" if self.size <= 1 << 16 else "<u4")
         self.limit = limit
         self.known: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
         self.final = np.zeros(self.size, bool)
         for token, i in self.tokenizer.get_vocab().items():
             self.final[i] = token.endswith("</w>")
@@ -40,22 +46,26 @@ class SubwordCache:
     def _pack(self, ids) -> bytes:
         return np.asarray(ids, self.dtype).tobytes()
 
+    def _encode(self, texts: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
     def _one_by_one(self, items: list[bytes]) -> None:
-        for word, enc in zip(items, self.tokenizer.encode_batch([w.decode() for w in items], add_special_tokens=False), strict=True):
-            self.known[word] = self._pack(enc.ids)
+        for word, ids in zip(items, self._encode([w.decode() for w in items]), strict=True):
+            self.known[word] = self._pack(ids)
 
     def _letters(self, items: list[bytes]) -> None:
         """Words of letters end in exactly one word-final token each, so many can share a call."""
+        known, width = self.known, self.dtype.itemsize
         groups = [items[i : i + CHUNK] for i in range(0, len(items), CHUNK)]
-        for group, enc in zip(groups, self.tokenizer.encode_batch([b" ".join(g).decode() for g in groups], add_special_tokens=False), strict=True):
-            ids = np.asarray(enc.ids, self.dtype)
+        for group, found in zip(groups, self._encode([b" ".join(g).decode() for g in groups]), strict=True):
+            ids = np.asarray(found, self.dtype)
             ends = np.flatnonzero(self.final[ids]) + 1
             if len(ends) != len(group) or ends[-1] != len(ids):
                 self._one_by_one(group)
                 continue
-            raw, width, start = ids.tobytes(), self.dtype.itemsize, 0
-            for word, end in zip(group, ends.tolist(), strict=True):
-                self.known[word] = raw[start * width : end * width]
+            raw, start = ids.tobytes(), 0
+            for word, end in zip(group, (ends * width).tolist(), strict=True):
+                known[word] = raw[start:end]
                 start = end
 
     def learn(self, items: set[bytes]) -> None:
@@ -65,44 +75,47 @@ class SubwordCache:
             self._learn(items[i : i + SLICE])
 
     def _learn(self, items: list[bytes]) -> None:
-        plain, trailed, other = [], [], []
+        known, plain, trailed, other = self.known, {}, [], {}
         for word in items:
-            if word.decode().isalpha():
-                plain.append(word)
-            elif (m := TRAILING.match(word)) and m[1].decode().isalpha():
-                trailed.append((word, m[1], m[2]))
+            stem = word.rstrip(MARKS)
+            if not (stem.isalpha() or stem.decode().isalpha()):
+                other[word] = None
+            elif len(stem) == len(word):
+                plain[word] = None
             else:
-                other.append(word)
-        known = self.known
-        plain = list(dict.fromkeys([*plain, *(stem for _, stem, _ in trailed if stem not in known)]))
-        self._letters(plain)
-        self._one_by_one([*other, *{p for _, _, p in trailed if p not in known}])
-        for word, stem, points in trailed:
-            known[word] = known[stem] + known[points]
+                marks = word[len(stem) :]
+                trailed.append((word, stem, marks))
+                if stem not in known:
+                    plain[stem] = None
+                if marks not in known:
+                    other[marks] = None
+        self._letters(list(plain))
+        self._one_by_one(list(other))
+        for word, stem, marks in trailed:
+            known[word] = known[stem] + known[marks]
 
     def documents(self, texts: list[bytes]) -> list[bytes]:
         """The packed ids of each text (UTF-8 bytes)."""
-        return self.sequences([t.split() for t in texts])
+        return self.sequences([(t if SPECIAL in t else t.lower()).split() for t in texts])
 
     def sequences(self, split: list[list[bytes]]) -> list[bytes]:
         """The packed ids of each list of words."""
+        if len(self.known) > self.limit:
+            self.old, self.known = self.known, {}
         known = self.known
-        if len(known) > self.limit:
-            known.clear()
-        fresh: set[bytes] = set()
-        for ws in split:
-            fresh.update(ws)
-        fresh.difference_update(known)
+        found = [list(map(known.get, ws)) for ws in split]
+        fresh = {w for ws, ids in zip(split, found, strict=True) if None in ids for w, i in zip(ws, ids, strict=True) if i is None}
         if fresh:
-            self.learn(fresh)
-        return [b"".join(map(known.__getitem__, ws)) for ws in split]
-
+            again = fresh.intersection(self.old)
+            known.update(zip(again, map(self.old.__getitem__, again), strict=True))
+            self.learn(fresh - again)
+        return [b"".join(map(known.__getitem__, ws) if None in ids else ids) for ws, ids in zip(split, found, strict=True)]
 
     def release(self) -> None:
         """Forgets all words and gives freed memory back, so that an idle worker holds little."""
         import ctypes
 
-        self.known.clear()
+        self.known, self.old = {}, {}
         with contextlib.suppress(OSError, AttributeError):
             ctypes.CDLL("libc.so.6").malloc_trim(0)
 
