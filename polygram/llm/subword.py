@@ -9,6 +9,7 @@ library's ids of whole texts.
 from __future__ import annotations
 
 import contextlib
+import json
 import os
 
 import numpy as np
@@ -32,10 +33,15 @@ class SubwordCache:
     def __init__(self, path: str, limit: int = WORD_LIMIT):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import Split
 
         self.tokenizer = Tokenizer.from_file(path)
         self.size = self.tokenizer.get_vocab_size()
         self.dtype = np.dtype("<u2" if self.size <= 1 << 16 else "<u4")
+        # For words of lower-case ASCII letters normalising and splitting by kind change nothing, so this one only splits at blanks.
+        plain = json.loads(self.tokenizer.to_str()) | {"normalizer": None, "pre_tokenizer": None, "post_processor": None, "added_tokens": []}
+        self.plain = Tokenizer.from_str(json.dumps(plain))
+        self.plain.pre_tokenizer = Split(" ", "removed")
         self.limit = limit
         self.known: dict[bytes, bytes] = {}
         self.old: dict[bytes, bytes] = {}
@@ -46,18 +52,18 @@ class SubwordCache:
     def _pack(self, ids) -> bytes:
         return np.asarray(ids, self.dtype).tobytes()
 
-    def _encode(self, texts: list[str]) -> list[list[int]]:
-        return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    def _encode(self, texts: list[str], plain: bool = False) -> list[list[int]]:
+        return [e.ids for e in (self.plain if plain else self.tokenizer).encode_batch_fast(texts, add_special_tokens=False)]
 
     def _one_by_one(self, items: list[bytes]) -> None:
         for word, ids in zip(items, self._encode([w.decode() for w in items]), strict=True):
             self.known[word] = self._pack(ids)
 
-    def _letters(self, items: list[bytes]) -> None:
-        """Words of letters end in exactly one word-final token each, so many can share a call."""
+    def _letters(self, items: list[bytes], plain: bool) -> None:
+        """Words of letters (`plain`: all of them lower-case ASCII) end in exactly one word-final token each, so many can share a call."""
         known, width = self.known, self.dtype.itemsize
         groups = [items[i : i + CHUNK] for i in range(0, len(items), CHUNK)]
-        for group, found in zip(groups, self._encode([b" ".join(g).decode() for g in groups]), strict=True):
+        for group, found in zip(groups, self._encode([b" ".join(g).decode() for g in groups], plain), strict=True):
             ids = np.asarray(found, self.dtype)
             ends = np.flatnonzero(self.final[ids]) + 1
             if len(ends) != len(group) or ends[-1] != len(ids):
@@ -75,21 +81,23 @@ class SubwordCache:
             self._learn(items[i : i + SLICE])
 
     def _learn(self, items: list[bytes]) -> None:
-        known, plain, trailed, other = self.known, {}, [], {}
+        known, plain, letters, trailed, other = self.known, {}, {}, [], {}
         for word in items:
             stem = word.rstrip(MARKS)
-            if not (stem.isalpha() or stem.decode().isalpha()):
+            ascii_letters = stem.isalpha()
+            if not (ascii_letters or stem.decode().isalpha()):
                 other[word] = None
-            elif len(stem) == len(word):
-                plain[word] = None
-            else:
+                continue
+            if len(stem) < len(word):
                 marks = word[len(stem) :]
                 trailed.append((word, stem, marks))
-                if stem not in known:
-                    plain[stem] = None
                 if marks not in known:
                     other[marks] = None
-        self._letters(list(plain))
+                if stem in known:
+                    continue
+            (plain if ascii_letters and stem.islower() else letters)[stem] = None
+        self._letters(list(plain), True)
+        self._letters(list(letters), False)
         self._one_by_one(list(other))
         for word, stem, marks in trailed:
             known[word] = known[stem] + known[marks]
@@ -104,12 +112,16 @@ class SubwordCache:
             self.old, self.known = self.known, {}
         known = self.known
         found = [list(map(known.get, ws)) for ws in split]
-        fresh = {w for ws, ids in zip(split, found, strict=True) if None in ids for w, i in zip(ws, ids, strict=True) if i is None}
+        gaps = [(ws, ids, [i for i, x in enumerate(ids) if x is None]) for ws, ids in zip(split, found, strict=True) if not all(ids)]
+        fresh = {ws[i] for ws, _, at in gaps for i in at}
         if fresh:
             again = fresh.intersection(self.old)
             known.update(zip(again, map(self.old.__getitem__, again), strict=True))
             self.learn(fresh - again)
-        return [b"".join(map(known.__getitem__, ws) if None in ids else ids) for ws, ids in zip(split, found, strict=True)]
+            for ws, ids, at in gaps:
+                for i in at:
+                    ids[i] = known[ws[i]]
+        return list(map(b"".join, found))
 
     def release(self) -> None:
         """Forgets all words and gives freed memory back, so that an idle worker holds little."""
