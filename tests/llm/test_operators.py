@@ -223,18 +223,80 @@ def test_copies_are_not_decoration(spark):
     assert all(got[200 + i] == f"story {i % 10}" + ("\n\npart" if i % 10 == 3 else "") for i in range(100))
 
 
+def small_model(n_ids=60, seed=0):
+    g = np.random.default_rng(seed)
+    counts = np.where(np.arange(n_ids) < n_ids - 7, g.integers(1, 50, n_ids), 0)
+    texts = [g.integers(0, n_ids - 7, 90) for _ in range(6)]
+    symbols = attention.Symbols(counts, texts)
+    p = {k: v + g.standard_normal(v.shape) * 0.3 for k, v in attention.initial(symbols).items()}
+    return g, symbols, p, texts
+
+
 def test_attention_gradients():
-    g = np.random.default_rng(0)
-    p = {k: v.astype(np.float64) for k, v in attention.initial(np.ones(attention.CLASSES)).items()}
-    x, y = g.integers(0, attention.CLASSES, (2, attention.WINDOW)), g.integers(0, attention.CLASSES, (2, attention.WINDOW))
-    _, grad = attention.gradients(p, x, y)
+    g, symbols, p, texts = small_model()
+    x, y = (np.concatenate(c) for c in zip(*(attention.tiles(symbols.of[t], symbols.n) for t in texts), strict=True))
+    _, grad = attention.gradients(p, x, y, symbols)
     for k in p:
-        i = tuple(g.integers(0, n) for n in p[k].shape) if k != "E" else (int(x[0, 0]), 1)
+        i = tuple(g.integers(0, n) for n in p[k].shape) if k != "E" else (int(x[0, attention.LEAD + 1]), 1)
         moved = {q: v.copy() for q, v in p.items()}
         moved[k][i] += 1e-4
-        up = attention.gradients(moved, x, y)[0]
+        up = attention.gradients(moved, x, y, symbols)[0]
         moved[k][i] -= 2e-4
-        assert abs((up - attention.gradients(moved, x, y)[0]) / 2e-4 - grad[k][i]) < 1e-3
+        assert abs((up - attention.gradients(moved, x, y, symbols)[0]) / 2e-4 - grad[k][i]) < 1e-5, k
+
+
+def plain_chances(p, symbols, context):
+    """Chances of all symbols after `context` (inputs in order, the last one asks), computed one number at a time."""
+    heads, at = attention.HEADS, len(context) - 1
+    h = [p["E"][s] for s in context]
+    seen = []
+    for head in range(heads):
+        cut = slice(head * attention.HEAD, (head + 1) * attention.HEAD)
+        q = (h[at] @ p["Wq"])[cut]
+        weights = [math.exp(float(q @ (v @ p["Wk"])[cut]) / math.sqrt(attention.HEAD) + float(p["rel"][head][at - j])) for j, v in enumerate(h)]
+        seen.append(sum(w / sum(weights) * (v @ p["Wv"])[cut] for w, v in zip(weights, h, strict=True)))
+    z = h[at] + np.concatenate(seen) @ p["Wo"]
+    u = z + np.maximum(z @ p["W1"] + p["b1"], 0) @ p["W2"] + p["b2"]
+    of_class = [math.exp(float(u @ w + b)) for w, b in zip(p["Wc"], p["bc"], strict=True)]
+    of_symbol = [math.exp(float(u @ w + b)) for w, b in zip(p["Wi"], p["bi"], strict=True)]
+    group = [sum(v for v, k in zip(of_symbol, symbols.klass, strict=True) if k == j) for j in range(len(of_class))]
+    return [of_class[k] / sum(of_class) * v / group[k] for v, k in zip(of_symbol, symbols.klass, strict=True)]
+
+
+def test_scores_are_those_of_plain_attention_and_sum_to_one():
+    _, symbols, p, texts = small_model()
+    texts = [*texts, np.array([59]), np.array([3, 58, 59, 4])]
+    got = attention.score(p, symbols, [symbols.of[t] for t in texts])
+    assert sorted(np.concatenate([np.arange(symbols.first[i], symbols.first[i + 1]) for i in range(len(symbols.first) - 1)])) == list(range(symbols.n))
+    for text, value in zip(texts, got, strict=True):
+        want, s = 0.0, symbols.of[text]
+        for i, symbol in enumerate(s):
+            # A window starts LEAD symbols before the multiple of STRIDE at or below i; before the text there's only its start.
+            start = max(0, i // attention.STRIDE * attention.STRIDE - attention.LEAD)
+            before = [symbols.n, *s[:-1]]
+            chances = plain_chances(p, symbols, before[start : i + 1])
+            assert math.isclose(sum(chances), 1, rel_tol=1e-9)
+            want += math.log10(chances[symbol]) + (math.log10(1 / 7) if symbol == symbols.shared else 0)
+        assert math.isclose(want, value, rel_tol=1e-5)
+
+
+def test_attention_matters_and_learning_helps():
+    g = np.random.default_rng(5)
+    # After 0 or 1 the symbol five places back decides, so only attention can know it.
+    texts = []
+    for _ in range(60):
+        t = list(g.integers(2, 12, 6))
+        while len(t) < 120:
+            t += [int(g.integers(0, 2)), t[-5], *g.integers(2, 12, 4)]
+        texts.append(np.array(t))
+    counts = np.bincount(np.concatenate(texts), minlength=12)
+    symbols = attention.Symbols(counts, texts)
+    held, trainer = [symbols.of[t] for t in texts[:10]], attention.Trainer(attention.initial(symbols), symbols, 0.01)
+    before = attention.score(trainer.p, symbols, held).sum()
+    for _ in range(30):
+        trainer.epoch([symbols.of[t] for t in texts[10:]], 16)
+    after = attention.score(trainer.p, symbols, held).sum()
+    assert after > 0.95 * before and after > attention.score(attention.without_attention(trainer.p), symbols, held).sum()
 
 
 def test_lm_scores(docs):
@@ -248,16 +310,28 @@ def test_lm_scores(docs):
         assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (held[i], len(tokens[i]), sum(w in counts for w in tokens[i]), n)
         assert math.isclose(r.base_score, sum(math.log10((counts[w] + 1) / (n + v + 1)) for w in tokens[i]), rel_tol=1e-9)
         assert r.score < 0
+    again = sorted((r for r in rows(lmscore.lm_scores(docs, PATH, 49407))), key=lambda r: (r.doc_id is not None, r.doc_id or 0))
+    assert [(r.doc_id, round(r.score, 3)) for r in again] == [(r.doc_id, round(r.score, 3)) for r in got]
+    assert rows(lmscore.lm_scores(docs.limit(0), PATH, 49407)) == []
 
 
 def test_training_windows_cover_whole_texts():
     g = np.random.default_rng(2)
-    classes = g.integers(0, attention.CLASSES, 5000)
-    texts = [g.integers(0, 5000, n).astype("<u2") for n in (1, 2, 12, 13, 16, 17, 20_000)]
-    found = lmscore.tiles([t.tobytes() for t in texts], np.dtype("<u2"), classes)
-    x, y = found[:, 0], found[:, 1]
-    want = [classes[t] for t in texts]
-    assert y[y >= 0].tolist() == np.concatenate(want).tolist()
-    assert x[y >= 0].tolist() == [v for c in want for v in (attention.BEGIN, *c[:-1])]
-    long = found[-(-(-20_000 // attention.STRIDE)) :]
-    assert all((b[0, : -attention.STRIDE] == a[0, attention.STRIDE :]).all() for a, b in zip(long, long[1:], strict=False))
+    for n in (1, 2, attention.STRIDE, attention.STRIDE + 1, 20_000):
+        t = g.integers(0, 50, n)
+        x, y = attention.tiles(t, 50)
+        assert y[y >= 0].tolist() == t.tolist()
+        assert x[:, attention.LEAD :][y >= 0].tolist() == [50, *t[:-1]]
+        assert all((b[: attention.LEAD] == a[-attention.LEAD :]).all() for a, b in zip(x, x[1:], strict=False))
+
+
+def test_training_sees_every_text(spark):
+    g = np.random.default_rng(3)
+    texts = [g.integers(0, 40, int(n)).astype("<u2") for n in g.integers(1, 300, 50)]
+    df = spark.createDataFrame([(i, t.tobytes()) for i, t in enumerate(texts)], "uid long, ids binary").repartition(3)
+    counts = np.bincount(np.concatenate(texts), minlength=40)
+    symbols, p = lmscore.start(df, np.dtype("<u2"), counts)
+    once = lmscore.train(df, np.dtype("<u2"), symbols, p, 0.0)
+    assert all(np.allclose(once[k], p[k], atol=1e-6) for k in p)
+    pools = list(lmscore.pooled(iter([__import__("pyarrow").record_batch([[t.tobytes() for t in part]], ["ids"]) for part in (texts[:7], texts[7:])]), 500))
+    assert [r for part in pools for r in part] == [t.tobytes() for t in texts]
