@@ -177,18 +177,75 @@ def test_media(spark, docs, tmp_path):
     assert rows(media.read_media(spark, [])) == []
 
 
+URLS = [
+    ("http://WWW.Example.com/en/1?q", "www.example.com", "/en/1", "www.example.com/en/", "allow"), ("x://example.com/en/", "example.com", "/en/", "example.com/en/", "block"), ("http://a.net/es/#x", "a.net", "/es/", "net/es/", "block"),
+    ("http://a.com", "a.com", "", None, None), (None, "", "", None, None), ("nothing", "", "", None, None), ("http://b.com/x", "b.com", "/x", "com/", "allow"),
+]
+
+
+def brute_split(run, words, total):
+    """The cheapest of all splits of a run."""
+    unknown, best = math.log(total + 1) + urls.UNKNOWN, {}
+    for marks in range(1 << (len(run) - 1)):
+        parts, at = [], 0
+        for i in range(len(run)):
+            if i == len(run) - 1 or marks >> i & 1:
+                parts.append(run[at : i + 1])
+                at = i + 1
+        cost = sum(min(unknown + urls.MORE * (len(w) - 1), math.log((total + 1) / words[w]) if w in words else math.inf) for w in parts)
+        best[round(cost, 9)] = parts
+    return min(best)
+
+
+def test_segmentation_is_the_best_of_all():
+    draw = random.Random(6)
+    for _ in range(40):
+        words = {"".join(draw.choice("abc") for _ in range(draw.randint(2, 4))): draw.randint(1, 50) for _ in range(8)}
+        total, run = sum(words.values()), "".join(draw.choice("abcd") for _ in range(draw.randint(1, 10)))
+        found = urls.segment(run, words, total)
+        unknown = math.log(total + 1) + urls.UNKNOWN
+        cost = sum(min(unknown + urls.MORE * (len(w) - 1), math.log((total + 1) / words[w]) if w in words else math.inf) for w in found)
+        assert "".join(found) == run and math.isclose(cost, brute_split(run, words, total), rel_tol=1e-9)
+
+
 def test_urls(spark):
-    cases = [
-        ("http://WWW.Example.com/en/1?q", "www.example.com", "/en/1", "www.example.com/en/", "allow"), ("x://example.com/en/", "example.com", "/en/", "example.com/en/", "block"), ("http://a.net/es/#x", "a.net", "/es/", "net/es/", "block"),
-        ("http://a.com", "a.com", "", None, "allow"), (None, "", "", None, "allow"), ("nothing", "", "", None, "allow"), ("http://casinowin.org/", "casinowin.org", "/", None, "block"), ("http://b.com/x", "b.com", "/x", "com/", "allow"),
-    ]
-    extra = [f"http://www.river{i}.org/news/{i}" for i in range(30)] + [f"http://cheap-casino{i}.org/win/{i}" for i in range(6)]
-    df = spark.createDataFrame([(i, u, "<p>river win casino cheap news</p>", "r") for i, u in enumerate([c[0] for c in cases] + extra)], "page_id long, url string, html string, rule string")
-    got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in rows(urls.judge(df))}
-    assert [got[i] for i in range(len(cases))] == [c[1:] for c in cases]
-    assert all(got[len(cases) + 30 + i][3] == "block" for i in range(6)) and all(got[len(cases) + i][3] == "allow" for i in range(30))
-    assert urls.Splitter({"cheap": 5, "pills": 5, "c": 1}).split("cheappills") == ("cheap", "pills")
+    draw = random.Random(7)
+    vocabulary = ["river", "news", "win", "casino", "cheap", "averyveryverylongwordindeed", "blue"]
+    extra = [f"http://{''.join(draw.sample(vocabulary[:2] + vocabulary[5:], 2))}{i}.com/news/{i}" for i in range(20)]
+    extra += [f"http://{''.join(draw.sample(vocabulary[2:5], 2))}.a.net/{draw.choice(('es', 'fr'))}/win-{i}" for i in range(20)]
+    extra += ["http://casinowin.org/x", "http://riverblue.org/news", "http://cheapaveryveryverylongwordindeed.org/", "http://x.org/1234/"]
+    listed = [c[0] for c in URLS] + extra
+    text = "<p>" + " ".join(w for i, w in enumerate(vocabulary) for _ in range(i + 2)) + "</p><script>rivernews casinowin</script>"
+    df = spark.createDataFrame([(i, u, text if i == 0 else None, "r") for i, u in enumerate(listed)], "page_id long, url string, html string, rule string")
+    got = {r.page_id: r for r in rows(urls.judge(df))}
+    for i, (_, host, path, rule, verdict) in enumerate(URLS):
+        assert (got[i].host, got[i].path, got[i].rule) == (host, path, rule) and verdict in (None, got[i].verdict)
+
+    words = {w: i + 2 for i, w in enumerate(vocabulary)}
+
+    def tokens(r):
+        labels = r.host.split(".")
+        found = [("h", x) for x in __import__("re").findall(r"[a-z0-9]+", ".".join(labels[:-1]) if len(labels) > 1 else r.host)]
+        found += [("p", x) for x in __import__("re").findall(r"[a-z0-9]+", r.path.lower()) if not x.isdigit()]
+        return [(k, w) for k, x in found for w in (urls.segment(x, words, sum(words.values())) if x.isalpha() else [x])]
+
+    counts, classes = {"allow": Counter(), "block": Counter()}, Counter()
+    for r in got.values():
+        if r.rule:
+            counts[r.verdict].update(tokens(r))
+            classes[r.verdict] += 1
+    features = set(counts["allow"]) | set(counts["block"])
+    for r in got.values():
+        odds = math.log((classes["block"] + 1) / (classes["allow"] + 1))
+        for t in tokens(r):
+            if t in features:
+                odds += math.log((counts["block"][t] + 1) / (counts["block"].total() + len(features) + 1)) - math.log((counts["allow"][t] + 1) / (counts["allow"].total() + len(features) + 1))
+        assert math.isclose(r.block_odds, odds, abs_tol=2e-6)
+        assert r.rule or r.verdict == ("block" if r.block_odds > 0 else "allow")
+    last = len(listed) - 4
+    assert [got[last + i].verdict for i in range(2)] == ["block", "allow"]
     assert rows(urls.judge(df.limit(0))) == []
+    assert all(r.verdict == "allow" for r in rows(urls.judge(df.where("url LIKE '%.org%'"))))
 
 
 def test_html(spark):
