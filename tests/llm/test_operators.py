@@ -270,6 +270,70 @@ def test_hints_do_not_lose_the_article():
     assert text(f"<nav>{story}</nav><div>x</div>") == "x" and text(f"<div style='display:none'>{story}</div><p>x") == "x"
 
 
+def host_pages():
+    draw = random.Random(11)
+    pages = []
+    for i in range(12):
+        menu = "".join(f"<li><a href=/{k}>{draw.choice(WORDS)}</a></li>" for k in range(draw.randint(2, 4)))
+        parts = "".join(f"<p>{' '.join(draw.choice(WORDS) for _ in range(9))}</p>" for _ in range(draw.randint(1, 3)))
+        pages.append(f"<body><div class=links><ul>{menu}</ul></div><div class=brand>our <b>house</b></div><div class=ad>{draw.choice(WORDS)} {i}</div><div class=story><h2>{i} is new</h2>{parts}</div><div class=end>all rights</div></body>")
+    return pages
+
+
+def test_tree_is_that_of_plain_entropies(spark):
+    pages = host_pages()
+    parsed = [html_text.page_blocks(p) for p in pages]
+    got = {r.node: r for r in rows(html_text.node_statistics(html_text.tree_rows(spark.createDataFrame([("h", p) for p in [*pages, pages[0]]], "host string, html string"))))}
+    styles, texts, parent, own = defaultdict(Counter), defaultdict(Counter), {}, defaultdict(lambda: [0, 0, 0])
+    for blocks, shapes in parsed:
+        held = defaultdict(list)
+        for node, up, style in shapes:
+            held[node].append(style)
+            parent[node] = up
+        for node, found in held.items():
+            styles[node][tuple(sorted(found))] += 1
+        for node, text in {(node, text) for node, _, text, _ in blocks}:
+            texts[node][text] += 1
+        main = html_text.by_roles(blocks)
+        for (node, _, text, linked), good in zip(blocks, main, strict=True):
+            own[node] = [a + b for a, b in zip(own[node], (len(text), linked, 0 if good else len(text)), strict=True)]
+    assert set(got) == set(styles)
+
+    def entropy(shares, m):
+        return -sum(x / m * math.log(x / m) for x in shares) / math.log(m)
+
+    presentation = {n: entropy(c.values(), c.total()) for n, c in styles.items()}
+    content = {n: 1 - sum(math.log(x) for x in c.values()) / len(c) / math.log(styles[n].total()) for n, c in texts.items()}
+    for n, r in got.items():
+        assert (r.pages, r.styles, r.parent) == (styles[n].total(), len(styles[n]), parent[n])
+        assert math.isclose(r.presentation, presentation[n], abs_tol=1e-9) and (r.content is None) == (n not in content) and math.isclose(r.content or 0, max(0, content.get(n, 0)), abs_tol=1e-9)
+        assert n not in own or [r.letters, r.linked, r.against] == own[n]
+
+    def branch(n):
+        below = [branch(c) for c in parent if parent[c] == n]
+        sums = [sum(x) for x in zip(own.get(n, [0, 0, 0]), *(b[1] for b in below), strict=True)]
+        parts = [b[0] for b in below] + ([max(0, content[n])] if n in content else [])
+        keep = html_text.DECAY ** len(styles[n])
+        value = (1 - keep) * presentation[n] + keep * (sum(parts) / len(parts) if parts else 0)
+        value *= (1 - html_text.LINK_LOSS * sums[1] / sums[0]) * (1 - sums[2] / sums[0]) if sums[0] else 1
+        return value, sums, value < html_text.THRESHOLD and all(b[2] for b in below)
+
+    importance, noisy, kept = html_text.judge_nodes(__import__("pandas").DataFrame([r.asDict() for r in got.values()]))
+    for n in got:
+        assert math.isclose(importance[n], branch(n)[0], abs_tol=1e-9) and (n in noisy) == branch(n)[2] != (n in kept)
+
+
+def test_tree_decides(spark):
+    pages = host_pages()
+    df = spark.createDataFrame([(i, "http://h/", p) for i, p in enumerate(pages)], "page_id long, url string, html string")
+    with_tree, alone = ({r.page_id: r.text for r in rows(html_text.extract(df, tree=t))} for t in (True, False))
+    for i, page in enumerate(pages):
+        texts = [text for node, _, text, _ in html_text.page_blocks(page)[0]]
+        story = texts[texts.index(f"{i} is new") : -1]
+        assert "our house" not in with_tree[i] and "all rights" not in with_tree[i] and with_tree[i].endswith("\n\n".join(story))
+        assert "our house" in alone[i] and "all rights" in alone[i] and not any(c in with_tree[i].split("\n\n") for c in texts if c.endswith(f" {i}"))
+
+
 def test_copies_are_not_decoration(spark):
     pages = [(i, "http://same/", "<div class=story><p>a copy</p></div>") for i in range(8)]
     pages += [(100 + i, "http://two/", f"<div class=story><h1>head</h1><p>text {i % 2}</p>{'<pre>only one</pre>' if i % 2 else ''}</div>") for i in range(40)]
