@@ -2,8 +2,9 @@
 
 The payload is the text's UTF-8 bytes, padded with bytes 0 to a positive multiple of 64, as an 8-bit grey image 64 samples
 wide. Equal texts give equal images. A task packs its images, stored, into ZIP archives of a bounded size. The data source
-`payload_archive` plans from each archive's end record alone: it cuts the members' range into byte ranges, and a task reads
-the archive's directory, keeps the members that start in its range and yields Arrow batches of a bounded size. A member that
+`payload_archive` plans from the manifest's sizes alone, without opening an archive: it cuts them into byte ranges of
+`rangeBytes`, or larger ones where that would be more than PARTITIONS, and a task reads the directory of its archives,
+keeps the members that start in its range and yields Arrow batches of a bounded size. A member that
 fails is opened anew at its offset, some times, without regard to the others; then the task fails with the member's name.
 
 Defined results: null text is the empty text (64 bytes 0); a null doc_id reads back as null; rows that repeat are members
@@ -13,7 +14,6 @@ of their own; an empty table gives no archives and no rows; other columns are ig
 from __future__ import annotations
 
 import hashlib
-import json
 import struct
 import uuid
 import zlib
@@ -21,6 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.dataset as pads
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
@@ -31,6 +32,7 @@ WIDTH = 64
 ARCHIVE_BYTES = 64 << 20
 RANGE_BYTES = 8 << 20
 BATCH_BYTES = 4 << 20
+PARTITIONS = 100_000
 ATTEMPTS = 3
 PNG_HEAD = b"\x89PNG\r\n\x1a\n"
 LOCAL, CENTRAL, END = struct.Struct("<IHHHHHIIIHH"), struct.Struct("<IHHHHHHIIIHHHHHII"), struct.Struct("<IHHHHIIH")
@@ -98,12 +100,12 @@ class ArchiveWriter:
             n = len(self.directory)
             self.out.write(directory + END.pack(0x06054B50, 0, 0, n, n, len(directory), self.at, 0))
             self.out.close()
-            self.files.append((self.path, self.at + len(directory) + END.size))
+            self.files.append((self.path, self.at))
             self.out = None
 
 
-def write_archives(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> list[str]:
-    """Packs every document and returns the files of finished tasks (a row per file of up to 64 MB reaches the driver)."""
+def write_archives(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> str:
+    """Packs every document and returns the manifest of the archives of finished tasks: a Parquet folder of (file, bytes of members)."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
     store, folder = filesystem(path)
     store.create_dir(folder, recursive=True)
@@ -121,7 +123,7 @@ def write_archives(docs: DataFrame, path: str, id_col: str = "doc_id", text_col:
             yield pa.RecordBatch.from_pylist([{"file": f, "bytes": b} for f, b in writer.files], schema=pa.schema([("file", pa.string()), ("bytes", pa.int64())]))
 
     rows.mapInArrow(pack, "file string, bytes long").write.parquet(f"{path}/manifest")
-    return [r.file for r in docs.sparkSession.read.schema("file string, bytes long").parquet(f"{path}/manifest").select("file").collect()]
+    return f"{path}/manifest"
 
 
 def read_at(file: str, offset: int, length: int) -> bytes:
@@ -171,13 +173,15 @@ def member(file: str, offset: int, length: int) -> bytes:
     raise AssertionError
 
 
-class ByteRange(InputPartition):
-    def __init__(self, file: str, low: int, high: int):
-        self.file, self.low, self.high = file, low, high
+class ByteRanges(InputPartition):
+    """(archive, first byte, byte behind the last) of the ranges that a task reads."""
+
+    def __init__(self, ranges: list[tuple[str, int, int]]):
+        self.ranges = ranges
 
 
 class PayloadArchives(DataSource):
-    """format("payload_archive").option("files", JSON list of archives)[.option("rangeBytes", n)]."""
+    """format("payload_archive").option("manifest", folder)[.option("rangeBytes", n)]."""
 
     @classmethod
     def name(cls) -> str:
@@ -187,27 +191,44 @@ class PayloadArchives(DataSource):
         return SCHEMA
 
     def reader(self, schema) -> DataSourceReader:
-        return PayloadReader(json.loads(self.options["files"]), int(self.options.get("rangebytes", self.options.get("rangeBytes", RANGE_BYTES))))
+        return PayloadReader(self.options["manifest"], int(self.options.get("rangebytes", self.options.get("rangeBytes", RANGE_BYTES))))
+
+
+def plan_ranges(sizes: list[tuple[str, int]], range_bytes: int, most: int = PARTITIONS) -> list[list[tuple[str, int, int]]]:
+    """Ranges of archives (file, bytes), put together to about `range_bytes` each, or to what keeps them at about `most`."""
+    target = max(range_bytes, -(-sum(n for _, n in sizes) // most))
+    found: list[list[tuple[str, int, int]]] = []
+    room = 0
+    for file, n in sizes:
+        low = 0
+        while low < n:
+            if room <= 0:
+                found.append([])
+                room = target
+            high = min(n, low + room)
+            found[-1].append((file, low, high))
+            room -= high - low
+            low = high
+    return found
 
 
 class PayloadReader(DataSourceReader):
-    def __init__(self, files: list[str], range_bytes: int):
-        self.files, self.range_bytes = files, range_bytes
+    def __init__(self, manifest: str, range_bytes: int):
+        self.manifest, self.range_bytes = manifest, range_bytes
 
     def partitions(self) -> list[InputPartition]:
-        """Byte ranges of each archive; an empty list isn't allowed, so no archive gives one range of none."""
-        found = []
-        for file in self.files:
-            _, _, data = end_record(file)
-            found += [ByteRange(file, low, low + self.range_bytes) for low in range(0, data, self.range_bytes)]
-        return found or [ByteRange("", 0, 0)]
-
-    def read(self, partition: ByteRange) -> Iterator[pa.RecordBatch]:
+        """From the manifest, a row per archive; an empty list isn't allowed, so no archive gives one partition of none."""
+        store, path = filesystem(self.manifest)
+        listed = pads.dataset(path, filesystem=store, format="parquet", schema=pa.schema([("file", pa.string()), ("bytes", pa.int64())])).to_table()
+        sizes = sorted(zip(listed["file"].to_pylist(), listed["bytes"].to_pylist(), strict=True))
+        return [ByteRanges(r) for r in plan_ranges(sizes, self.range_bytes)] or [ByteRanges([])]
+
+    def read(self, partition: ByteRanges) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.string()]
         names = ["doc_id", "n_bytes", "payload", "media_bytes", "media_sha256"]
         rows, held = [], 0
-        for name, offset, length in members(partition.file, partition.low, partition.high) if partition.file else ():
-            png = member(partition.file, offset, length)
+        for file, name, offset, length in ((file, *m) for file, low, high in partition.ranges for m in members(file, low, high)):
+            png = member(file, offset, length)
             payload, n_bytes = from_png(png)
             key = name.rpartition("-")[0]
             rows.append((None if key == "null" else int(key), n_bytes, payload, len(png), hashlib.sha256(png).hexdigest()))
@@ -233,9 +254,9 @@ def feature(payload: bytes) -> str:
     return f"{WIDTH}x{len(pixels)} mean={mean:.4f} sd={spread:.4f} h={-float((p * np.log2(p)).sum()) + 0.0:.4f} g={int(''.join('01'[b] for b in bits.astype(int)), 2):016x}"
 
 
-def read_media(spark: SparkSession, files: list[str]) -> DataFrame:
+def read_media(spark: SparkSession, manifest: str) -> DataFrame:
     spark.dataSource.register(PayloadArchives)
-    return spark.read.format("payload_archive").option("files", json.dumps(files)).load()
+    return spark.read.format("payload_archive").option("manifest", manifest).load()
 
 
 FEATURES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -260,5 +281,4 @@ def media_features(media: DataFrame) -> DataFrame:
 
 
 def op9_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    files = write_archives(table(spark, sf_dir, "documents"), scratch(spark, "media"))
-    return media_features(read_media(spark, files))
+    return media_features(read_media(spark, write_archives(table(spark, sf_dir, "documents"), scratch(spark, "media"))))

@@ -88,17 +88,31 @@ def thresholds(sized: DataFrame, aims: DataFrame) -> DataFrame:
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget_percent: int = BUDGET_PERCENT, repeats: int = REPEATS, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """`docs` with size, source_size, target and times (copies that the mix takes); columns of those names are replaced."""
+    """`docs` with size, source_size, target and times (copies that the mix takes); columns of those names are replaced.
+
+    `mixed_rows` gives the rows of `docs` themselves, as often as they are taken.
+    """
     own = {"size", "source_size", "target", "times"}
+    return _picked(docs, [c for c in docs.columns if c not in own], weights, budget_percent, repeats, id_col, text_col, source_col).select("_doc.*", "size", "source_size", "target", "times")
+
+
+def mixed_rows(docs: DataFrame, **options) -> DataFrame:
+    """The rows of `docs`, all columns as they are whatever their names, once for each time that the mix takes them."""
+    taken = _picked(docs, docs.columns, **options).where("times > 0").select("_doc", F.explode(F.sequence(F.lit(1), F.col("times").cast("int"))).alias("_copy"))
+    return taken.select("_doc.*")
+
+
+def _picked(docs: DataFrame, columns: list[str], weights: tuple[int, ...] = WEIGHTS, budget_percent: int = BUDGET_PERCENT, repeats: int = REPEATS, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """(_doc, size, source_size, target, times) with `columns` of a row in _doc."""
     size = F.size(words(F.col(text_col))).cast("long")
-    keyed = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns if c not in own)).alias("_doc"), F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"))
+    keyed = docs.select(F.struct(*(F.col(f"`{c}`") for c in columns)).alias("_doc"), F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), size.alias("size"))
     keyed = keyed.withColumn("h", hash_of(F.col("doc_id"), F.col("source"), F.col("size")))
     sized = written(keyed.select("doc_id", "source", "size", "h"), "mixing-sizes")
     aims = targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), weights, budget_percent, repeats)
     plan = thresholds(sized, aims).withColumnRenamed("source", "s")
     picked = keyed.join(plan, F.col("source").eqNullSafe(F.col("s")))
     extra = (F.col("h") < F.col("threshold")) | ((F.col("h") == F.col("threshold")) & F.col("at_threshold"))
-    return picked.select("_doc.*", "size", "source_size", "target", (F.col("whole") + extra.cast("long")).alias("times"))
+    return picked.select("_doc", "size", "source_size", "target", (F.col("whole") + extra.cast("long")).alias("times"))
 
 
 def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

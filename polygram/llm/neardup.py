@@ -28,6 +28,7 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -310,8 +311,28 @@ def op2_minhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def deduplicated(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """`docs` with one document of each group: the one with the smallest id."""
-    dropped = near_duplicates(docs, width, percent, id_col, text_col).where("NOT kept").select(F.col("doc_id").alias("_dropped")).distinct()
-    return docs.join(dropped, F.col(id_col).cast("long") == F.col("_dropped"), "left_anti")
-
+    """`docs` with one document of each group: the one with the smallest id, all its columns as they are.
 
+    Rows that repeat a kept id stay (they are that document); a row with a null id goes where its text's set belongs to a
+    document with an id, and stays otherwise; texts without words stay.
+    """
+    groups = near_duplicates(docs, width, percent, id_col, text_col)
+    dropped = groups.where("doc_id IS NOT NULL AND NOT kept").select(F.col("doc_id").alias("_dropped")).distinct()
+    named = docs.join(dropped, F.col(f"`{id_col}`").cast("long") == F.col("_dropped"), "left_anti")
+    unnamed = docs.where(F.col(f"`{id_col}`").cast("long").isNull())
+    if not unnamed.take(1):
+        return named
+    text = F.col(f"`{text_col}`").cast("binary")
+    held = docs.where(F.col(f"`{id_col}`").cast("long").isNotNull()).select(_set_print(text, width).alias("_set")).where("_set IS NOT NULL").distinct()
+    rest = unnamed.withColumn("_set", _set_print(text, width)).join(held, "_set", "left_anti").drop("_set")
+    return named.where(F.col(f"`{id_col}`").cast("long").isNotNull()).unionByName(rest)
+
+
+def _set_print(text, width: int):
+    """The fingerprint of a text's shingle set as a column; null for the empty set."""
+
+    @F.pandas_udf("binary")
+    def made(raw: pd.Series) -> pd.Series:
+        return raw.map(lambda t: _fingerprint(shingle_set(bytes(t or b""), width).tobytes()))
+
+    return made(text)

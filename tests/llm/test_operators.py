@@ -161,8 +161,12 @@ def test_warc(spark, tmp_path):
 
 
 def test_media(spark, docs, tmp_path):
-    files = media.write_archives(docs, f"file://{tmp_path}/m")
-    got = Counter((r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) for r in rows(media.media_features(media.read_media(spark, files))))
+    manifest = media.write_archives(docs, f"file://{tmp_path}/m")
+    got = Counter((r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) for r in rows(media.media_features(media.read_media(spark, manifest))))
+    small = spark.read.format("payload_archive").option("manifest", manifest).option("rangeBytes", 700).load()
+    assert small.count() == len(TEXTS) + 1 and small.rdd.getNumPartitions() > 10
+    assert media.plan_ranges([("a", 10), ("b", 3), ("c", 0)], 4) == [[("a", 0, 4)], [("a", 4, 8)], [("a", 8, 10), ("b", 0, 2)], [("b", 2, 3)]]
+    assert len(media.plan_ranges([("a", 1000)], 1, 10)) == 10
     want = Counter()
     for i in [*range(len(TEXTS)), 5]:
         raw = (TEXTS[i] or "").encode()
@@ -174,7 +178,7 @@ def test_media(spark, docs, tmp_path):
     damaged[60] ^= 1
     with pytest.raises(ValueError):
         media.from_png(bytes(damaged))
-    assert rows(media.read_media(spark, [])) == []
+    assert rows(media.read_media(spark, media.write_archives(docs.limit(0), f"file://{tmp_path}/none"))) == []
 
 
 URLS = [
