@@ -1,14 +1,18 @@
 """A training-data pipeline over `documents`: quality rules, near-duplicate removal, mixing to source weights, packing.
 
 Each stage takes (spark, docs, sf_dir) and returns a table that is written as Parquet and read again as the next one's
-docs. All but the last return the columns of documents. The mix returns a document as often as it takes it (0 to 2 times),
-and each such row is packed by itself.
+docs. All but the last return the columns of documents, whatever their names. The mix returns a document as often as it takes
+it (0 to 2 times), and each such row is packed by itself.
+
+Defined results: null and empty texts have too few words for the quality rules and go; in the later stages alone they are
+linked with nothing, have size 0 and are packed as their end id. Rows that repeat are judged alike and stay together. A row with
+a null doc_id stays unless its text's set belongs to a document with an id; a null source is a source. An empty table gives
+an empty table from every stage.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from polygram.llm import mixing, neardup, packing, quality, subword
 from polygram.llm.common import table, written
@@ -30,8 +34,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """A row for each time that the mix takes a document."""
-    mixed = mixing.mix(docs).withColumn("_copies", F.sequence(F.lit(1), F.col("times").cast("int")))
-    return mixed.where("times > 0").withColumn("_copy", F.explode("_copies")).select(*docs.columns)
+    return mixing.mixed_rows(docs)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
