@@ -26,7 +26,7 @@ def code_grams(df: DataFrame, key: str, order: list[str], code: str, n: int = 3)
 
 
 def code_vectors(grams: DataFrame) -> DataFrame:
-    return grams.withColumn("w", F.col("c") / F.sum("c").over(Window.partitionBy("doc_id")).cast("double")).select("doc_id", "gram", "w")
+    return grams.withColumn("w", F.col("c") / F.sum("c").over(Window.partitionBy("doc_id")).cast("double")).select("doc_id", "gram", "w", "c")
 
 
 def code_similarity(queries: DataFrame, vectors: DataFrame, kind: str = "scalar") -> DataFrame:

@@ -2,20 +2,25 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
 def reference_sizes(refs: DataFrame, penalty: str | int = "profile_size") -> DataFrame:
-    """(ref, penalty) of each reference profile (columns key, gram, rnk)."""
-    size = F.count("*").cast("long")
+    """(ref, penalty) of each reference profile (columns key, gram, rnk).
+
+    A size is that of the largest reference, one penalty for all: by its own size a shorter reference would be nearer to a
+    text that has no gram in common with any.
+    """
+    sizes = refs.groupBy(F.col("key").alias("ref")).agg(F.count("*").cast("long").alias("size"))
+    largest = F.max("size").over(Window.partitionBy().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
     if penalty == "profile_size":
-        value: Column = size
+        value: Column = largest
     elif penalty == "profile_size_plus_one":
-        value = size + 1
+        value = largest + 1
     else:
         value = F.lit(int(penalty)).cast("long")
-    return refs.groupBy(F.col("key").alias("ref")).agg(value.alias("penalty"))
+    return sizes.select("ref", value.alias("penalty"))
 
 
 def out_of_place(docs: DataFrame, refs: DataFrame, penalty: str | int = "profile_size") -> DataFrame:

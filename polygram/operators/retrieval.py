@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.grams import char_grams, text_grams, word_grams
 from ..functions.text import squeezed, tokens
+from ..sources.io import materialised
 
 
 def terms_of(text: Column, kind: str = "char", n: int = 4) -> Column:
@@ -33,8 +34,9 @@ def search(index: DataFrame, queries: DataFrame, k: int = 10, weight: str = "cos
     """(query_id, rank, doc_id, score) for postings `queries` (term, query_id, tf) against an index.
 
     'cosine': (1 + ln tf) ln(N / df) on both sides over the document's norm; 'scalar': tf times tf; 'bm25'. Only the
-    postings of the queries' terms are met; a document's norm comes from the whole index.
+    postings of the queries' terms are met; a document's norm comes from the whole index, which is written once for all that need it.
     """
+    index = materialised(index, "index")
     lengths = index.groupBy("doc_id").agg(F.sum("tf").alias("len"))
     df = index.groupBy("term").agg(F.count("*").alias("df"))
     totals = lengths.agg(F.count("*").alias("n"), F.avg("len").alias("mean"))
@@ -117,6 +119,7 @@ def index_size(index: DataFrame) -> DataFrame:
 
 def search_lm(index: DataFrame, queries: DataFrame, k: int = 10, weight: float = 0.5) -> DataFrame:
     """Query likelihood: sum over query terms of ln(1 + weight p(term | doc) / ((1 - weight) p(term))), so documents without a term add nothing for it."""
+    index = materialised(index, "index")
     lengths = index.groupBy("doc_id").agg(F.sum("tf").alias("len"))
     total = lengths.agg(F.sum("len").alias("total"))
     df = index.groupBy("term").agg(F.sum("tf").alias("cf"))

@@ -9,10 +9,10 @@ from ..functions.grams import text_grams
 
 
 def doc_vectors(docs: DataFrame, n: int = 5, doc: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, gram, w): relative frequencies of the raw n-grams of a text."""
+    """(doc_id, gram, w, c): relative frequencies and counts of the raw n-grams of a text."""
     grams = docs.select(F.col(doc).alias("doc_id"), F.explode(text_grams(F.lower(F.col(text)), n)).alias("gram"))
     counts = grams.groupBy("doc_id", "gram").agg(F.count("*").alias("c"))
-    return counts.withColumn("w", F.col("c") / F.sum("c").over(Window.partitionBy("doc_id")).cast("double")).select("doc_id", "gram", "w")
+    return counts.withColumn("w", F.col("c") / F.sum("c").over(Window.partitionBy("doc_id")).cast("double")).select("doc_id", "gram", "w", "c")
 
 
 def centred(vectors: DataFrame) -> DataFrame:
@@ -23,7 +23,12 @@ def centred(vectors: DataFrame) -> DataFrame:
 
 
 def vector_sim(a: DataFrame, b: DataFrame, kind: str = "cosine") -> DataFrame:
-    """(a, b, sim) of the vectors of a query set against a collection, by a join on grams; pairs without a common gram have no row."""
+    """(a, b, sim) of the vectors of a query set against a collection, by a join on grams; pairs without a common gram have no row.
+
+    Vectors with counts are compared on them: sums of whole numbers don't depend on the order of adding, and one division is left.
+    """
+    if "c" in a.columns and "c" in b.columns:
+        return _count_sim(a, b, kind)
     x, y = a.select(F.col("doc_id").alias("a"), "gram", F.col("w").alias("wa")), b.select(F.col("doc_id").alias("b"), "gram", F.col("w").alias("wb"))
     dots = x.join(y, "gram").groupBy("a", "b").agg(F.sum(F.col("wa") * F.col("wb")).alias("dot"))
     if kind == "scalar":
@@ -35,6 +40,18 @@ def vector_sim(a: DataFrame, b: DataFrame, kind: str = "cosine") -> DataFrame:
     return dots.join(na, "a").join(nb, "b").select("a", "b", (F.col("dot") / F.nullif(F.col("na") * F.col("nb"), F.lit(0.0))).alias("sim"))
 
 
+def _count_sim(a: DataFrame, b: DataFrame, kind: str) -> DataFrame:
+    def sums(v: DataFrame, name: str) -> DataFrame:
+        return v.groupBy(F.col("doc_id").alias(name)).agg(F.sum("c").cast("double").alias(f"t{name}"), F.sum(F.col("c") * F.col("c")).cast("double").alias(f"s{name}"))
+
+    x, y = a.select(F.col("doc_id").alias("a"), "gram", F.col("c").alias("ca")), b.select(F.col("doc_id").alias("b"), "gram", F.col("c").alias("cb"))
+    dots = x.join(y, "gram").groupBy("a", "b").agg(F.sum(F.col("ca") * F.col("cb")).cast("double").alias("dot")).join(sums(a, "a"), "a").join(sums(b, "b"), "b")
+    below = {"scalar": F.col("ta") * F.col("tb"), "cosine": F.sqrt(F.col("sa") * F.col("sb"))}
+    if kind not in below:
+        raise ValueError(f"unknown kind {kind!r}")
+    return dots.select("a", "b", (F.col("dot") / F.nullif(below[kind], F.lit(0.0))).alias("sim"))
+
+
 def sort_by_similarity(vectors: DataFrame, ref_id: int) -> DataFrame:
     """(doc_id, sim) of a collection in falling similarity to one document; those without a common gram last, with 0."""
     sims = vector_sim(vectors.where(F.col("doc_id") == ref_id), vectors).select(F.col("b").alias("doc_id"), "sim")

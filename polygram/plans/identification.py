@@ -219,8 +219,10 @@ def _noise_sql() -> str:
 def identify_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
     train, test = split(spark, sf_dir)
     ws = tokens(F.col("text"))
-    parts = [test.select((F.col("doc_id") * 100 + r).alias("doc_id"), F.lit(r).alias("rate"), F.col("lang").alias("truth"), corrupt_text(ws, F.col("doc_id"), r).alias("text")) for r in RATES]
+    # The texts are made first: beside a renamed doc_id, the errors would be drawn by the new one.
+    parts = [test.select("doc_id", F.lit(r).alias("rate"), F.col("lang").alias("truth"), corrupt_text(ws, F.col("doc_id"), r).alias("text")) for r in RATES]
     noisy = parts[0].unionByName(parts[1]).unionByName(parts[2])
+    noisy = noisy.select((F.col("doc_id") * 100 + F.col("rate")).alias("doc_id"), "rate", "truth", "text")
     found = ident.identify(noisy.select("doc_id", "text"), profiles.build_profile(train, "lang", k=5000)).join(noisy.drop("text"), "doc_id")
     return found.groupBy("rate").agg(F.count("*").alias("n"), F.sum((F.col("label") == F.col("truth")).cast("long")).alias("n_right"), F.sum("dist").alias("total_dist"))
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.sets import dice_counts
 from ..operators import decode as dec
 from ..operators import lm, spelling
-from ..sources.io import load_table
+from ..sources.io import load_table, materialised
 from . import sql
 from .identification import split
 
@@ -31,10 +31,10 @@ def query(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
 
 
 def _trained(spark: SparkSession, sf_dir: str, n: int = 3) -> tuple[DataFrame, DataFrame]:
-    """Counts of the training part, words seen once as <unk>, and the test part under the same vocabulary."""
+    """Counts of the training part, written once, words seen once as <unk>, and the test part under the same vocabulary."""
     train, test = (lm.with_words(x).select("doc_id", "lang", "words") for x in split(spark, sf_dir))
     vocab = lm.vocabulary(train, "lang", min_vocab=2)
-    return lm.count_ngrams(lm.with_unknown(train, vocab, "lang"), "key", n), lm.with_unknown(test, vocab, "lang")
+    return materialised(lm.count_ngrams(lm.with_unknown(train, vocab, "lang"), "key", n), "lm-counts"), lm.with_unknown(test, vocab, "lang")
 
 
 #: ctx: the predicted words of each text with the two before them; train and test parts under the training vocabulary.
@@ -44,23 +44,23 @@ _CTX = f"""
     voc AS (SELECT key, w FROM tok WHERE NOT is_test GROUP BY key, w HAVING count(*) >= 2),
     seq AS (SELECT t.doc_id, t.key, t.is_test, t.pos, CASE WHEN v.w IS NULL THEN '<unk>' ELSE t.w END AS word FROM tok t LEFT JOIN voc v ON v.key = t.key AND v.w = t.w
       UNION ALL SELECT doc_id, lang, is_test, len({sql.tokens('text')}) + 1, '</s>' FROM split),
-    ctx AS (SELECT *, coalesce(lag(word) OVER d, '<s>') AS h1, coalesce(lag(word, 2) OVER d, '<s>') AS h2 FROM seq WINDOW d AS (PARTITION BY doc_id ORDER BY pos)),
+    ctx AS MATERIALIZED (SELECT *, coalesce(lag(word) OVER d, '<s>') AS h1, coalesce(lag(word, 2) OVER d, '<s>') AS h2 FROM seq WINDOW d AS (PARTITION BY doc_id ORDER BY pos)),
     tr AS (SELECT * FROM ctx WHERE NOT is_test),
-    c1 AS (SELECT key, word, count(*) AS c FROM tr GROUP BY ALL), c2 AS (SELECT key, h1, word, count(*) AS c FROM tr GROUP BY ALL), c3 AS (SELECT key, h2, h1, word, count(*) AS c FROM tr GROUP BY ALL),
+    c1 AS MATERIALIZED (SELECT key, word, count(*) AS c FROM tr GROUP BY ALL), c2 AS MATERIALIZED (SELECT key, h1, word, count(*) AS c FROM tr GROUP BY ALL), c3 AS MATERIALIZED (SELECT key, h2, h1, word, count(*) AS c FROM tr GROUP BY ALL),
     n1 AS (SELECT key, sum(c) AS t, count(*) AS k FROM c1 GROUP BY key), n2 AS (SELECT key, h1, sum(c) AS t FROM c2 GROUP BY ALL), n3 AS (SELECT key, h2, h1, sum(c) AS t FROM c3 GROUP BY ALL),
     p1 AS (SELECT key, word, c / t::DOUBLE AS p FROM c1 JOIN n1 USING (key)),
     p2 AS (SELECT key, h1, word, c / t::DOUBLE AS p FROM c2 JOIN n2 USING (key, h1)),
     p3 AS (SELECT key, h2, h1, word, c / t::DOUBLE AS p FROM c3 JOIN n3 USING (key, h2, h1))"""
 
 _BACK2 = """
-    l2 AS (SELECT p2.key, p2.h1, p2.word, p2.p FROM p2 JOIN c2 USING (key, h1, word) WHERE c >= 2),
+    l2 AS MATERIALIZED (SELECT p2.key, p2.h1, p2.word, p2.p FROM p2 JOIN c2 USING (key, h1, word) WHERE c >= 2),
     s2 AS (SELECT l2.key, l2.h1, sum(l2.p) AS seen, sum(p1.p) AS low FROM l2 JOIN p1 USING (key, word) GROUP BY ALL),
-    b2 AS (SELECT n2.key, n2.h1, CASE WHEN 1 - coalesce(seen, 0) <= 1e-9 OR 1 - coalesce(low, 0) <= 1e-9 THEN 0 ELSE (1 - coalesce(seen, 0)) / (1 - coalesce(low, 0)) END AS bow FROM n2 LEFT JOIN s2 USING (key, h1))"""
+    b2 AS MATERIALIZED (SELECT n2.key, n2.h1, CASE WHEN 1 - coalesce(seen, 0) <= 1e-9 OR 1 - coalesce(low, 0) <= 1e-9 THEN 0 ELSE (1 - coalesce(seen, 0)) / (1 - coalesce(low, 0)) END AS bow FROM n2 LEFT JOIN s2 USING (key, h1))"""
 
 _BACK3 = """
-    l3 AS (SELECT p3.key, p3.h2, p3.h1, p3.word, p3.p FROM p3 JOIN c3 USING (key, h2, h1, word) WHERE c >= 2),
-    q3 AS (SELECT l3.*, coalesce(l2.p, coalesce(b2.bow, 1) * p1.p) AS low FROM l3 JOIN p1 USING (key, word) LEFT JOIN l2 USING (key, h1, word) LEFT JOIN b2 USING (key, h1)),
-    s3 AS (SELECT key, h2, h1, sum(p) AS seen, sum(low) AS low FROM q3 GROUP BY ALL),
+    l3 AS MATERIALIZED (SELECT p3.key, p3.h2, p3.h1, p3.word, p3.p FROM p3 JOIN c3 USING (key, h2, h1, word) WHERE c >= 2),
+    q3 AS MATERIALIZED (SELECT l3.*, coalesce(l2.p, coalesce(b2.bow, 1) * p1.p) AS low FROM l3 JOIN p1 USING (key, word) LEFT JOIN l2 USING (key, h1, word) LEFT JOIN b2 USING (key, h1)),
+    s3 AS MATERIALIZED (SELECT key, h2, h1, sum(p) AS seen, sum(low) AS low FROM q3 GROUP BY ALL),
     b3 AS (SELECT n3.key, n3.h2, n3.h1, n3.t, CASE WHEN 1 - coalesce(seen, 0) <= 1e-9 OR 1 - coalesce(low, 0) <= 1e-9 THEN 0 ELSE (1 - coalesce(seen, 0)) / (1 - coalesce(low, 0)) END AS bow FROM n3 LEFT JOIN s3 USING (key, h2, h1))"""
 
 _INTERPOLATED = f"""

@@ -62,11 +62,16 @@ _search("search_char", "char")
 _search("search_word", "word")
 
 
-@query("search_bm25")
+@query(
+    "search_bm25",
+    f"""WITH {_terms_sql('ix', 'documents', 'doc_id', 'text', 'word')}, {_terms_sql('q', 'benchmark', 'item_id', 'text', 'word')}, ln_ AS (SELECT id, sum(tf) AS len FROM ix GROUP BY id), tt AS (SELECT count(*) AS n, avg(len) AS mean FROM ln_), df AS (SELECT term, count(*) AS df FROM ix GROUP BY term),
+      sc AS (SELECT q.id AS query_id, ix.id AS doc_id, sum(q.tf * ln(1 + (n - df + 0.5) / (df + 0.5)) * ix.tf * 2.2 / (ix.tf + 1.2 * (0.25 + 0.75 * len / mean))) AS score FROM q JOIN ix USING (term) JOIN df USING (term) JOIN ln_ ON ln_.id = ix.id, tt GROUP BY ALL)
+      SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY round(score, 9) DESC, doc_id)::INT AS rank, doc_id, round(score, 5) AS score FROM sc QUALIFY rank <= 10""",
+)
 def search_bm25(spark: SparkSession, sf_dir: str) -> DataFrame:
     index = retrieval.build_index(documents(spark, sf_dir), "word")
     asked = retrieval.build_index(_items(spark, sf_dir), "word", doc="item_id").withColumnRenamed("doc_id", "query_id")
-    return retrieval.search(index, asked, weight="bm25")
+    return retrieval.search(index, asked, weight="bm25").withColumn("score", F.round("score", 5))
 
 
 @query(
@@ -81,6 +86,17 @@ def search_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return retrieval.search_lm(index, asked).withColumn("score", F.round("score", 5))
 
 
+@query(
+    "search_scalar",
+    f"WITH {_terms_sql('ix', 'documents', 'doc_id', 'text', 'char')}, {_terms_sql('q', 'benchmark', 'item_id', 'text', 'char')}, sc AS (SELECT q.id AS query_id, ix.id AS doc_id, sum(q.tf * ix.tf)::DOUBLE AS score FROM q JOIN ix USING (term) GROUP BY ALL) "
+    "SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, doc_id)::INT AS rank, doc_id, score FROM sc QUALIFY rank <= 10",
+)
+def search_scalar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ranking by the plain scalar product of gram counts."""
+    asked = retrieval.build_index(_items(spark, sf_dir), "char", doc="item_id").withColumnRenamed("doc_id", "query_id")
+    return retrieval.search(retrieval.build_index(documents(spark, sf_dir), "char"), asked, weight="scalar")
+
+
 def _squeezed(text: str) -> str:
     return f"array_to_string({sql.tokens(text)}, ' ')"
 
@@ -125,17 +141,17 @@ def index_size(spark: SparkSession, sf_dir: str) -> DataFrame:
 _VECTORS = r"""
     body AS (SELECT doc_id, trim(regexp_replace(lower(coalesce(text, '')), '\s+', ' ', 'g')) AS t FROM documents),
     g AS (SELECT doc_id, unnest(list_transform(range(1, greatest(length(t) - 3, 1)), lambda i: substr(t, i, 5))) AS gram FROM body),
-    c AS (SELECT doc_id, gram, count(*) AS c FROM g GROUP BY ALL), v AS (SELECT doc_id, gram, c / (sum(c) OVER (PARTITION BY doc_id))::DOUBLE AS w FROM c),
-    nm AS (SELECT doc_id, sqrt(sum(w * w)) AS norm FROM v GROUP BY doc_id)"""
+    c AS (SELECT doc_id, gram, count(*) AS c FROM g GROUP BY ALL), v AS (SELECT doc_id, gram, c AS w FROM c),
+    nm AS (SELECT doc_id, sum(w * w)::DOUBLE AS norm FROM v GROUP BY doc_id)"""
 
 
-@query("vec_sort", f"WITH {_VECTORS}, d AS (SELECT y.doc_id, sum(x.w * y.w) AS dot FROM v x JOIN v y USING (gram) WHERE x.doc_id = 0 GROUP BY y.doc_id) SELECT n.doc_id, round(coalesce(dot, 0) / (n.norm * (SELECT norm FROM nm WHERE doc_id = 0)), 6) AS sim FROM nm n LEFT JOIN d USING (doc_id)")
+@query("vec_sort", f"WITH {_VECTORS}, d AS (SELECT y.doc_id, sum(x.w * y.w) AS dot FROM v x JOIN v y USING (gram) WHERE x.doc_id = 0 GROUP BY y.doc_id) SELECT n.doc_id, round(coalesce(dot, 0) / sqrt(n.norm * (SELECT norm FROM nm WHERE doc_id = 0)), 6) AS sim FROM nm n LEFT JOIN d USING (doc_id)")
 def vec_sort(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The collection by similarity to its first document."""
     return vectors.sort_by_similarity(vectors.doc_vectors(documents(spark, sf_dir)), 0).withColumn("sim", F.round("sim", 6))
 
 
-_NEAR = f"WITH {_VECTORS}, s AS (SELECT x.doc_id AS a, y.doc_id AS b, sum(x.w * y.w) AS dot FROM v x JOIN v y USING (gram) WHERE x.doc_id % 100 = 0 AND x.doc_id <> y.doc_id GROUP BY ALL), r AS (SELECT a, b, dot / (p.norm * q.norm) AS sim FROM s JOIN nm p ON p.doc_id = a JOIN nm q ON q.doc_id = b)"
+_NEAR = f"WITH {_VECTORS}, s AS (SELECT x.doc_id AS a, y.doc_id AS b, sum(x.w * y.w) AS dot FROM v x JOIN v y USING (gram) WHERE x.doc_id % 100 = 0 AND x.doc_id <> y.doc_id GROUP BY ALL), r AS (SELECT a, b, dot / sqrt(p.norm * q.norm) AS sim FROM s JOIN nm p ON p.doc_id = a JOIN nm q ON q.doc_id = b)"
 
 
 @query("vec_topk", _NEAR + " SELECT a, row_number() OVER (PARTITION BY a ORDER BY round(sim, 9) DESC, b)::INT AS rank, b, round(sim, 6) AS sim FROM r QUALIFY rank <= 5")
@@ -160,7 +176,7 @@ def vec_cluster(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(
     "code_similarity",
     """WITH s AS (SELECT user_id, event_type || ' ' || lead(event_type) OVER u || ' ' || lead(event_type, 2) OVER u AS gram FROM events WINDOW u AS (PARTITION BY user_id ORDER BY ts, event_id)), c AS (SELECT user_id, gram, count(*) AS c FROM s WHERE gram IS NOT NULL GROUP BY ALL),
-      v AS (SELECT user_id, gram, c / (sum(c) OVER (PARTITION BY user_id))::DOUBLE AS w FROM c) SELECT x.user_id AS a, y.user_id AS b, round(sum(x.w * y.w), 6) AS sim FROM v x JOIN v y USING (gram) WHERE x.user_id % 10 = 0 AND x.user_id <> y.user_id GROUP BY ALL""",
+      v AS (SELECT user_id, gram, c, sum(c) OVER (PARTITION BY user_id) AS t FROM c) SELECT x.user_id AS a, y.user_id AS b, round(sum(x.c * y.c)::DOUBLE / (any_value(x.t) * any_value(y.t))::DOUBLE, 6) AS sim FROM v x JOIN v y USING (gram) WHERE x.user_id % 10 = 0 AND x.user_id <> y.user_id GROUP BY ALL""",
 )
 def code_similarity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Streams of event types of a query set of users (ids divisible by 10) against all."""
@@ -176,8 +192,8 @@ def code_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(
     "shape_similarity",
-    f"WITH w AS (SELECT doc_id, unnest({sql.tokens('text')}) AS w FROM documents), c AS (SELECT doc_id, {sql.shape('w')} AS gram, count(*) AS c FROM w GROUP BY ALL), v AS (SELECT doc_id, gram, c / (sum(c) OVER (PARTITION BY doc_id))::DOUBLE AS w FROM c), "
-    "s AS (SELECT x.doc_id AS a, y.doc_id AS b, sum(x.w * y.w) AS sim FROM v x JOIN v y USING (gram) WHERE x.doc_id % 100 = 0 AND x.doc_id <> y.doc_id GROUP BY ALL) SELECT a, row_number() OVER (PARTITION BY a ORDER BY round(sim, 9) DESC, b)::INT AS rank, b, round(sim, 6) AS sim FROM s QUALIFY rank <= 5",
+    f"WITH w AS (SELECT doc_id, unnest({sql.tokens('text')}) AS w FROM documents), c AS (SELECT doc_id, {sql.shape('w')} AS gram, count(*) AS c FROM w GROUP BY ALL), v AS (SELECT doc_id, gram, c, sum(c) OVER (PARTITION BY doc_id) AS t FROM c), "
+    "s AS (SELECT x.doc_id AS a, y.doc_id AS b, sum(x.c * y.c)::DOUBLE / (any_value(x.t) * any_value(y.t))::DOUBLE AS sim FROM v x JOIN v y USING (gram) WHERE x.doc_id % 100 = 0 AND x.doc_id <> y.doc_id GROUP BY ALL) SELECT a, row_number() OVER (PARTITION BY a ORDER BY round(sim, 9) DESC, b)::INT AS rank, b, round(sim, 6) AS sim FROM s QUALIFY rank <= 5",
 )
 def shape_similarity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents by the shapes of their words, as an image shows them, for the query set."""

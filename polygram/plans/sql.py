@@ -51,7 +51,7 @@ def word_profile(name: str, source: str, key: str, k: int | None = None, text: s
 def out_of_place(name: str, docs: str, refs: str) -> str:
     """CTE `name` (doc_id, ref, dist, size, norm): every gram of the document against every reference, misses included."""
     return f"""
-    {name}_p AS (SELECT key AS ref, count(*) AS penalty FROM {refs} GROUP BY key),
+    {name}_p AS (SELECT key AS ref, max(count(*)) OVER () AS penalty FROM {refs} GROUP BY key),
     {name} AS (
       SELECT d.key AS doc_id, p.ref, sum(coalesce(abs(d.rnk - r.rnk), p.penalty))::BIGINT AS dist, count(*) AS size,
         sum(coalesce(abs(d.rnk - r.rnk), p.penalty)) / (count(*) * any_value(p.penalty))::DOUBLE AS norm

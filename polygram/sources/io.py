@@ -1,10 +1,18 @@
-"""Tables in and out."""
+"""Tables in and out, and intermediate tables."""
 
 from __future__ import annotations
 
+import atexit
+import os
+import shutil
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Used only where the session names no checkpoint folder and runs in one process.
+LOCAL_SCRATCH = "/tmp/checkpoints/polygram-tables"
+
 DOCUMENTS = "doc_id long, text string, lang string, source string, n_chars long"
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -46,3 +54,53 @@ def html_pages(pages: DataFrame) -> DataFrame:
     from ..functions.text import html_lang, html_text
 
     return pages.select("page_id", "url", html_lang(F.col("html")).alias("lang"), html_text(F.col("html")).alias("text"))
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, spark.checkpoint.dir; a local master without it gets one of its own, removed at exit."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if named:
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    own = f"{LOCAL_SCRATCH}/{os.getpid()}"
+    if not os.path.isdir(own):
+        os.makedirs(own, exist_ok=True)
+        atexit.register(shutil.rmtree, own, ignore_errors=True)
+    return f"file://{own}"
+
+
+class Scratch:
+    """Intermediate tables of one computation: written as Parquet in the shared folder and read again with their schema.
+
+    That cuts lineage and size estimates alike (a checkpoint keeps the estimate of the plan that it cuts, which loops of joins
+    multiply beyond bounds), survives lost executors, and makes what several branches use only once.
+    """
+
+    def __init__(self, spark: SparkSession, label: str):
+        self.spark, self.root = spark, f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
+        self.paths: list[str] = []
+
+    def table(self, df: DataFrame) -> DataFrame:
+        path = f"{self.root}/{len(self.paths)}"
+        self.paths.append(path)
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def drop(self, keep: int = 0) -> None:
+        """Deletes all tables but the last `keep`; nothing lazy may still read them."""
+        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
+        for path in self.paths[: len(self.paths) - keep]:
+            at = jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(conf).delete(at, True)
+
+    def result(self, df: DataFrame) -> DataFrame:
+        """`df` as the last table; all others are deleted."""
+        out = self.table(df)
+        self.drop(1)
+        return out
+
+
+def materialised(df: DataFrame, label: str) -> DataFrame:
+    """`df` as one intermediate table, for what several branches of a plan use."""
+    return Scratch(df.sparkSession, label).table(df)
