@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.io import materialised
 from .vectors import vector_sim
 
 #: Letter shapes (fixed values): A ascender, D descender, x plain, i with a mark above.
@@ -43,6 +44,25 @@ def assign_classes(embeddings: DataFrame, k: int = 10, seed: int = 7) -> DataFra
     return KMeans(k=k, seed=seed, predictionCol="code").fit(rows).transform(rows).select("vec_id", "label", "code")
 
 
+def lloyd_classes(embeddings: DataFrame, k: int = 8, rounds: int = 3) -> DataFrame:
+    """(vec_id, code) by k-means from the first k vectors, a fixed number of rounds, so that reruns and other engines agree.
+
+    Centres are k rows, broadcast; a round is one aggregate by (code, place). Ties go to the smallest code; a class that
+    loses all vectors keeps its centre.
+    """
+    rows = embeddings.select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
+    centres = rows.where(F.col("vec_id") < k).select(F.col("vec_id").cast("int").alias("code"), F.col("v").alias("m"))
+    for i in range(rounds + 1):
+        far = F.aggregate(F.zip_with("v", "m", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, d: s + d)
+        best = rows.crossJoin(F.broadcast(centres)).groupBy("vec_id").agg(F.min(F.struct(F.round(far, 6).alias("d"), "code")).alias("b"))
+        codes = best.select("vec_id", F.col("b.code").alias("code"))
+        if i < rounds:
+            parts = rows.join(codes, "vec_id").select("code", F.posexplode("v").alias("at", "x")).groupBy("code", "at").agg(F.round(F.avg("x"), 9).alias("x"))
+            moved = parts.groupBy("code").agg(F.array_sort(F.collect_list(F.struct("at", "x"))).alias("p")).select("code", F.transform("p", lambda s: s["x"]).alias("n"))
+            centres = materialised(centres.join(moved, "code", "left").select("code", F.coalesce("n", "m").alias("m")), "centres")
+    return codes
+
+
 def block_streams(classes: DataFrame, size: int = 50) -> DataFrame:
     """(stream_id, pos, code): streams of `size` objects in the order of their ids."""
     return classes.select(F.floor(F.col("vec_id") / size).alias("stream_id"), (F.col("vec_id") % size).alias("pos"), F.col("code").cast("string").alias("code"))

@@ -238,6 +238,19 @@ def lm_report(scored: DataFrame) -> DataFrame:
     return out.select("key", "tokens", "impossible", F.exp(-mean).alias("perplexity"), (-mean / F.log(F.lit(2.0))).alias("bits_per_word"), (-F.col("logp") / F.log(F.lit(2.0))).alias("code_bits"))
 
 
+def level_report(rows: DataFrame, counts: DataFrame, n: int) -> DataFrame:
+    """(key, tokens, unknown, order1..n) of rows (key, hist of n-1 words, word): how many words are <unk>, and the longest order
+    of the counts that has each word after its history."""
+    out = rows.select("key", "hist", "word")
+    for o in range(1, n + 1):
+        seen = counts.where(F.col("ord") == o).select("key", F.col("hist").alias("h"), "word", F.lit(o).alias(f"s{o}"))
+        out = out.withColumn("h", _last(F.col("hist"), o - 1)).join(seen, ["key", "h", "word"], "left").drop("h")
+    level = F.coalesce(*(F.col(f"s{o}") for o in range(n, 0, -1)))
+    hits = [F.sum((level == o).cast("long")).alias(f"order{o}") for o in range(1, n + 1)]
+    out = out.groupBy("key").agg(F.count("*").alias("tokens"), F.sum((F.col("word") == UNK).cast("long")).alias("unknown"), *hits)
+    return out.na.fill(0, [f"order{o}" for o in range(1, n + 1)])
+
+
 def lm_classify(scores: DataFrame, priors: DataFrame) -> DataFrame:
     """(doc_id, label, score): the class of greatest log probability plus log prior; scores (doc_id, key, logp), priors (key, prior)."""
     total = scores.join(priors, "key").withColumn("score", F.round(F.col("logp") + F.log("prior"), 6))

@@ -73,7 +73,7 @@ def known_items(items: DataFrame, docs: DataFrame, n: int = 5) -> DataFrame:
 def text_search(docs: DataFrame, patterns: DataFrame, n: int = 5) -> DataFrame:
     """(item_id, doc_id) of docs (doc_id, body) that contain the pattern (item_id, pattern): all of the pattern's n-word grams must occur, then contains() decides.
 
-    A pattern under n words is looked for by its own number of words, at least one; the first and last word of a pattern may be cut.
+    A pattern under n words is looked for by its own number of words; the first and last word of a pattern may be cut, so one of two words or less is looked for by its letters.
     """
     split = F.split("pattern", " ")
     pats = patterns.withColumn("ws", split).withColumn("w", F.greatest(F.lit(1), F.least(F.lit(n), F.size("ws") - 2)))
@@ -91,9 +91,7 @@ def text_search(docs: DataFrame, patterns: DataFrame, n: int = 5) -> DataFrame:
     for p in parts[1:]:
         found = found.unionByName(p)
     checked = found.join(patterns.select("item_id", "pattern"), "item_id").join(docs.select("doc_id", "body"), "doc_id").where(F.contains("body", "pattern")).select("item_id", "doc_id")
-    scans = asked.where(F.size("inner") == 0).select("item_id", "pattern")
-    scanned = docs.join(F.broadcast(scans), F.contains("body", "pattern")).select("item_id", "doc_id")
-    return checked.unionByName(scanned)
+    return checked.unionByName(char_search(docs, asked.where(F.size("inner") == 0).select("item_id", "pattern")))
 
 
 def substring_index(docs: DataFrame, n: int = 5) -> DataFrame:
@@ -101,6 +99,30 @@ def substring_index(docs: DataFrame, n: int = 5) -> DataFrame:
     return docs.select("doc_id", F.explode(F.array_distinct(text_grams(F.lower("text"), n))).alias("gram"))
 
 
+def char_search(docs: DataFrame, patterns: DataFrame, n: int = 5) -> DataFrame:
+    """(item_id, doc_id) of docs (doc_id, body) that contain the pattern (item_id, pattern), which may start inside a word.
+
+    All of a pattern's distinct character grams must occur, then contains() decides; a pattern under n letters is one gram of
+    its own length. Documents keep only grams that some pattern has, so no text meets a pattern without a gram in common.
+    """
+
+    def grams_of(text: Column, size: int) -> Column:
+        """Distinct pieces of `size` characters, blanks included, as they are."""
+        pieces = F.transform(F.sequence(F.lit(1), F.length(text) - size + 1), lambda i: F.substring(text, i, F.lit(size)))
+        return F.when(F.length(text) >= size, F.array_distinct(pieces))
+
+    asked = patterns.where("length(pattern) > 0").withColumn("size", F.least(F.length("pattern"), F.lit(n)))
+    found = None
+    for size in range(1, n + 1):
+        grams = asked.where(F.col("size") == size).select("item_id", F.explode(grams_of(F.col("pattern"), size)).alias("g"))
+        need = grams.groupBy("item_id").agg(F.count("*").alias("need"))
+        held = docs.select("doc_id", F.explode(grams_of(F.col("body"), size)).alias("g"))
+        hits = held.join(grams, "g").groupBy("item_id", "doc_id").agg(F.count("*").alias("have")).join(need, "item_id").where("have = need").select("item_id", "doc_id")
+        found = hits if found is None else found.unionByName(hits)
+    checked = found.join(patterns.select("item_id", "pattern"), "item_id").join(docs.select("doc_id", "body"), "doc_id")
+    return checked.where(F.contains("body", "pattern")).select("item_id", "doc_id")
+
+
 def substring_search(docs: DataFrame, pattern: str, n: int = 5) -> DataFrame:
     """(doc_id) of texts that contain `pattern`, folded, blanks in runs as one; a pattern under n letters scans."""
     folded = " ".join(pattern.lower().split())

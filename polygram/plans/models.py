@@ -92,12 +92,13 @@ def lm_backoff_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
     return weights.select("key", "hist", F.round("bow", 6).alias("bow"))
 
 
-@query("lm_backoff_trigram", f"WITH {_CTX}, {_BACK2}, {_BACK3} SELECT key, h2 || ' ' || h1 AS hist, round(bow, 6) AS bow FROM b3 JOIN (SELECT key, h2, h1 FROM s3) USING (key, h2, h1)")
+@query("lm_backoff_trigram", f"WITH {_CTX}, {_BACK2}, {_BACK3} SELECT key, h2 || ' ' || h1 AS hist, round(round(bow, 12), 6) AS bow FROM b3 JOIN (SELECT key, h2, h1 FROM s3) USING (key, h2, h1)")
 def lm_backoff_trigram(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Weights of the histories that have a listed successor."""
     model, weights = lm.backoff_model(_trained(spark, sf_dir)[0], 3)
     listed = model.where("ord = 3").select("key", "hist").distinct()
-    return weights.where("ord = 3").join(listed, ["key", "hist"]).select("key", "hist", F.round("bow", 6).alias("bow"))
+    # Rounded twice, so that the order of adding can't decide a half.
+    return weights.where("ord = 3").join(listed, ["key", "hist"]).select("key", "hist", F.round(F.round("bow", 12), 6).alias("bow"))
 
 
 @query("lm_interpolated", f"WITH {_CTX}, {_INTERPOLATED} SELECT doc_id, count(*) AS tokens, round(sum(ln(prob)), 4) AS logp FROM sc GROUP BY doc_id")

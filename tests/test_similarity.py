@@ -25,6 +25,22 @@ def test_tree_cut_gives_the_clusters(spark, small_dir):
     assert cut == {r.term: r.cluster for r in stemming.single_link(words, edges.where("dice >= 0.8")).collect()}
 
 
+def test_tree_is_that_of_plain_merging(spark, small_dir):
+    edges = similarity.dice_join(terms(spark, small_dir, "es", 3), 3, 5).selectExpr("a", "b", "round(1 - dice, 9) AS height")
+    at, want = {}, set()
+
+    def root(x):
+        while at.get(x, x) != x:
+            x = at[x]
+        return x
+
+    for h, a, b in sorted((r.height, r.a, r.b) for r in edges.collect()):
+        if root(a) != root(b):
+            at[root(a)] = root(b)
+            want.add((a, b, h))
+    assert {(r.a, r.b, r.height) for r in stemming.single_link_tree(edges).collect()} == want and len(want) > 50
+
+
 def test_correction(spark):
     lexicon = spark.createDataFrame([("language", 5), ("luggage", 3), ("model", 9)], "term string, cnt long")
     words = spark.createDataFrame([("langauge",), ("model",), ("zzz",)], "word string")
