@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.grams import char_grams_upto, with_order, word_grams
 from ..functions.text import tokens
+from ..sources.io import materialised
 
 ORDERS = range(1, 6)
 
@@ -47,12 +48,17 @@ def _rank(ties: str, by_count: Window, total: Window) -> Column:
 def rank_profile(counts: DataFrame, k: int | None = None, ties: str = "lexical", small: bool = False) -> DataFrame:
     """(key, gram, ord, cnt, rnk): all orders in one ranking, count falling, then gram in binary order; cut at `k`.
 
-    A cut profile is a row_number filter, which Spark limits within each partition before the shuffle where
-    spark.sql.optimizer.windowGroupLimitThreshold is at least k. A whole profile is ranked without one task per key,
-    except where keys are `small` (documents): then one window by key reuses the partitioning that the counts have.
+    Profiles are ranked without one task per key, a cut one among the grams that can be in it (`can_lead`), whatever limits
+    the session sets; except where keys are `small` (documents): then one window by key reuses the partitioning that the
+    counts have. Other tie rules than the lexical one rank a key's grams in one window, after the same cut.
     """
-    if k is None and ties == "lexical" and not small:
-        return rank_whole(counts)
+    if not small:
+        counts = materialised(counts, "gram-counts")
+        if k is not None:
+            counts = can_lead(counts, k)
+        if ties == "lexical":
+            ranked = rank_whole(counts)
+            return ranked if k is None else ranked.where(F.col("rnk") <= k)
     keep = ["key", "gram", "ord", "cnt"]
     by_count = Window.partitionBy("key").orderBy(F.desc("cnt"))
     total = Window.partitionBy("key").orderBy(F.desc("cnt"), F.asc("gram"))
@@ -64,6 +70,15 @@ def rank_profile(counts: DataFrame, k: int | None = None, ties: str = "lexical",
     return ranked.withColumn("at", F.row_number().over(total)).where(F.col("at") <= k).drop("at")
 
 
+def can_lead(counts: DataFrame, k: int) -> DataFrame:
+    """The rows of counts (key, cnt, ...) that can be among the first k of their key: those with at least the greatest count
+    that k rows reach. The window runs over a key's distinct counts, not over its grams."""
+    reach = F.sum("n").over(Window.partitionBy("key").orderBy(F.desc("cnt")))
+    sizes = counts.groupBy("key", "cnt").agg(F.count("*").alias("n")).withColumn("reach", reach)
+    least = sizes.groupBy("key").agg(F.coalesce(F.max(F.when(F.col("reach") >= k, F.col("cnt"))), F.min("cnt")).alias("least"))
+    return counts.join(least, "key").where(F.col("cnt") >= F.col("least")).drop("least")
+
+
 def rank_whole(counts: DataFrame, prefix: int = 2) -> DataFrame:
     """Ranks of a profile of any length. A gram's rank is the grams of greater count, those of its count with a smaller
     prefix, and its place among those of its count and prefix; only the last needs the grams, in groups that stay small."""

@@ -112,13 +112,14 @@ def char_search(docs: DataFrame, patterns: DataFrame, n: int = 5) -> DataFrame:
         return F.when(F.length(text) >= size, F.array_distinct(pieces))
 
     asked = patterns.where("length(pattern) > 0").withColumn("size", F.least(F.length("pattern"), F.lit(n)))
-    found = None
-    for size in range(1, n + 1):
+    found = asked.select("item_id", F.lit(0).cast("long").alias("doc_id")).where("false")
+    # At most n sizes: texts are taken apart only for those that a pattern has.
+    for size in sorted(r["size"] for r in asked.select("size").distinct().collect()):
         grams = asked.where(F.col("size") == size).select("item_id", F.explode(grams_of(F.col("pattern"), size)).alias("g"))
         need = grams.groupBy("item_id").agg(F.count("*").alias("need"))
         held = docs.select("doc_id", F.explode(grams_of(F.col("body"), size)).alias("g"))
         hits = held.join(grams, "g").groupBy("item_id", "doc_id").agg(F.count("*").alias("have")).join(need, "item_id").where("have = need").select("item_id", "doc_id")
-        found = hits if found is None else found.unionByName(hits)
+        found = found.unionByName(hits)
     checked = found.join(patterns.select("item_id", "pattern"), "item_id").join(docs.select("doc_id", "body"), "doc_id")
     return checked.where(F.contains("body", "pattern")).select("item_id", "doc_id")
 
