@@ -29,9 +29,13 @@ def document_profiles(docs: DataFrame, text: str = "text", orders=ORDERS, k: int
 
 def nearest_reference(distances: DataFrame, value: str = "dist") -> DataFrame:
     """(doc_id, label, dist, norm, second, margin) from rows (doc_id, ref, dist, norm): references are few, so a document's
-    rows are gathered and sorted; ties go to the smallest name."""
+    rows are gathered and sorted; ties go to the smallest name, and a document without a hit anywhere is a tie of all."""
     rows = F.array_sort(F.collect_list(F.struct(F.col(value).alias("v"), F.col("ref").alias("ref"), F.col("norm").alias("norm"), F.col("size").alias("size"))))
     found = distances.groupBy("doc_id").agg(rows.alias("r"))
+    if "hits" in distances.columns:
+        by_name = F.array_sort(F.collect_list(F.struct("ref", F.col(value).alias("v"), "norm", "size")))
+        named = F.transform(by_name, lambda x: F.struct(x["v"].alias("v"), x["ref"].alias("ref"), x["norm"].alias("norm"), x["size"].alias("size")))
+        found = distances.groupBy("doc_id").agg(F.when(F.max("hits") > 0, rows).otherwise(named).alias("r"))
     best, second = F.get("r", F.lit(0)), F.get("r", F.lit(1))["v"]
     margin = (second - best["v"]) / F.nullif(best["v"].cast("double"), F.lit(0.0))
     return found.select("doc_id", F.when(best["size"] > 0, best["ref"]).otherwise(F.lit(UNDETERMINED)).alias("label"), best["v"].alias("dist"), best["norm"].alias("norm"), second.alias("second"), margin.alias("margin"))
