@@ -206,14 +206,15 @@ def fit_lambdas(rows: DataFrame, counts: DataFrame, n: int = 3, iterations: int
 def predict_next(model: DataFrame, weights: DataFrame, histories: DataFrame, k: int = 5) -> DataFrame:
     """(key, hist, rank, word, prob) of the k likeliest words after each history (key, hist of one word).
 
-    Beside the listed successors only the k + listed most frequent unigrams can be among them.
+    Beside the listed successors only the k + listed most frequent unigrams can be among them, and are met by their place: the
+    rows grow with the listed pairs, not with histories times words.
     """
     listed = histories.join(model.where("ord = 2"), ["key", "hist"]).select("key", "hist", "word", "prob")
     counts = listed.groupBy("key", "hist").agg(F.count("*").alias("n"))
     place = F.row_number().over(Window.partitionBy("key").orderBy(F.desc("prob"), "word"))
     top = model.where("ord = 1").withColumn("at", place).select("key", "word", F.col("prob").alias("p1"), "at")
     bow = histories.join(weights.where("ord = 2"), ["key", "hist"], "left").join(counts, ["key", "hist"], "left").select("key", "hist", F.coalesce("bow", F.lit(1.0)).alias("bow"), F.coalesce("n", F.lit(0)).alias("n"))
-    rest = bow.join(top, "key").where(F.col("at") <= F.col("n") + k).join(listed.select("key", "hist", "word"), ["key", "hist", "word"], "left_anti").select("key", "hist", "word", (F.col("bow") * F.col("p1")).alias("prob"))
+    rest = bow.select("*", F.explode(F.sequence(F.lit(1), (F.col("n") + k).cast("int"))).alias("at")).join(top, ["key", "at"]).join(listed.select("key", "hist", "word"), ["key", "hist", "word"], "left_anti").select("key", "hist", "word", (F.col("bow") * F.col("p1")).alias("prob"))
     ranked = F.row_number().over(Window.partitionBy("key", "hist").orderBy(F.desc(F.round("prob", 12)), "word"))
     return listed.unionByName(rest).withColumn("rank", ranked).where(F.col("rank") <= k).select("key", "hist", "rank", "word", "prob")
 

@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.grams import char_grams, gram_set, let
+from ..functions.grams import let
+from ..sources.io import Scratch
+from . import similarity
 
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
 MODULUS = 1_000_003
@@ -42,35 +44,71 @@ def corrupt_text(words: Column, doc_id: Column, percent: int) -> Column:
     return F.array_join(F.transform(words, lambda w, i: corrupt_word(w, doc_id * 7919 + i * 31, percent)), " ")
 
 
-def correct(words: DataFrame, lexicon: DataFrame, order: int = 3, top: int = 5, by: tuple[str, ...] = ()) -> DataFrame:
+def correct(words: DataFrame, lexicon: DataFrame, order: int = 3, top: int = 5, by: tuple[str, ...] = (), steps: tuple[tuple[int, int], ...] = ((3, 5), (2, 5))) -> DataFrame:
     """(word, rank, candidate, dice): the best lexicon words (term, cnt) by Dice on unique padded grams, then count, then name.
 
-    Candidates come from a join on grams with common grams counted on the way; a word that shares none keeps a row of null.
+    Words are asked in steps of falling thresholds: one with `top` candidates at or above a threshold is done, as all others
+    are below it; what is left at the end meets every word that shares a gram. A word that shares none keeps a row of null.
     Columns `by`, in both tables and then in the result, keep the words of each language among its own lexicon.
     """
-    word = [*by, "word"]
-    asked = words.select(*word).distinct().withColumn("g", gram_set(char_grams(F.col("word"), order)))
-    held = lexicon.select(*by, "term", "cnt").withColumn("g", gram_set(char_grams(F.col("term"), order)))
-    x = asked.select(*word, F.size("g").alias("na"), F.explode("g").alias("gram"))
-    y = held.select(*by, "term", "cnt", F.size("g").alias("nb"), F.explode("g").alias("gram"))
-    common = x.join(y, [*by, "gram"]).groupBy(*word, "term").agg(F.count("*").alias("common"), F.first("na").alias("na"), F.first("nb").alias("nb"), F.first("cnt").alias("cnt"))
-    scored = common.withColumn("dice", 2 * F.col("common") / (F.col("na") + F.col("nb")).cast("double"))
+    word, scratch = [*by, "word"], Scratch(words.sparkSession, "correct")
+    counts = scratch.table(lexicon.select(*by, "term", "cnt"))
+    sets = similarity.term_grams(counts, order, by=by)
+    frequency = scratch.table(similarity.gram_frequency(sets, by))
+    held = scratch.table(similarity.rarest_first(sets, frequency, by).join(counts, [*by, "term"]))
+    left = scratch.table(similarity.rarest_first(similarity.term_grams(words, order, by=by, name="word"), frequency, by, "word"))
     place = F.row_number().over(Window.partitionBy(*word).orderBy(F.desc("dice"), F.desc("cnt"), F.asc("term")))
-    best = scored.withColumn("rank", place).where(F.col("rank") <= top)
-    return words.select(*word).distinct().join(best, word, "left").select(*word, F.coalesce("rank", F.lit(1)).alias("rank"), F.col("term").alias("candidate"), "dice")
+    dice, parts = (2 * F.col("common") / (F.col("na") + F.col("nb")).cast("double")).alias("dice"), []
+
+    def best(common: DataFrame) -> DataFrame:
+        scored = common.join(counts, [*by, "term"]).select(*word, "term", "cnt", dice)
+        return scored.withColumn("rank", place).where(F.col("rank") <= top).drop("cnt")
+
+    for num, den in steps:
+        found = scratch.table(best(similarity.near_sets(left, held, num, den, by, "word", "term")))
+        full = found.where(F.col("rank") == top).select(*word)
+        parts.append(found.join(full, word, "left_semi"))
+        left = scratch.table(left.join(full, word, "left_anti"))
+    x = left.select(*word, F.col("n").alias("na"), F.explode("grams").alias("gram"))
+    y = held.select(*by, "term", F.col("n").alias("nb"), F.explode("grams").alias("gram"))
+    ranked = best(x.join(y, [*by, "gram"]).groupBy(*word, "term", "na", "nb").agg(F.count("*").alias("common")))
+    for part in parts:
+        ranked = ranked.unionByName(part)
+    out = words.select(*word).distinct().join(ranked, word, "left").select(*word, F.coalesce("rank", F.lit(1)).alias("rank"), F.col("term").alias("candidate"), "dice")
+    return scratch.result(out)
+
+
+def _pieces(length: Column, k: int) -> list[tuple[Column, Column]]:
+    """(start from 0, length) of k even pieces of a word of a length."""
+    edges = [F.floor(length * i / k).cast("int") for i in range(k + 1)]
+    return [(edges[i], edges[i + 1] - edges[i]) for i in range(k)]
 
 
 def correct_edit(words: DataFrame, lexicon: DataFrame, distance: int = 2, by: tuple[str, ...] = ()) -> DataFrame:
     """(word, candidate, edits): the baseline by edit distance, least first, then count, then name; `by` as in `correct`.
 
-    Words meet those of every length in reach through an equi-join on the length.
+    Of distance + 1 even pieces of a lexicon word, one is untouched by `distance` edits and moves by that many places at most.
+    So words meet lexicon words on (length, number of the piece, piece), for all lengths and places in reach.
     """
-    word = [*by, "word"]
-    asked = words.select(*word).distinct().withColumn("len", F.explode(F.sequence(F.length("word") - distance, F.length("word") + distance)))
-    pairs = asked.join(lexicon.select(*by, "term", "cnt", F.length("term").alias("len")), [*by, "len"])
-    near = pairs.withColumn("edits", F.levenshtein("word", "term")).where(F.col("edits") <= distance)
+    word, k = [*by, "word"], distance + 1
+    posted = lexicon.select(*by, "term", "cnt", F.length("term").alias("len"))
+    cuts = F.array(*(F.struct(F.lit(i).alias("i"), F.substring("term", s + 1, n).alias("piece")) for i, (s, n) in enumerate(_pieces(F.col("len"), k))))
+    posted = posted.select("*", F.inline(cuts))
+    asked = words.select(*word).distinct()
+    reach = F.sequence(F.greatest(F.length("word") - distance, F.lit(0)), F.length("word") + distance)
+    sized = asked.select(*word, F.explode(reach).alias("len"))
+    shifts = F.sequence(F.lit(-distance), F.lit(distance))
+
+    def moved(i: int, start: Column, n: Column) -> Column:
+        """Parts of the asked word where piece `i` may stand."""
+        fits = F.filter(F.transform(shifts, lambda d: start + d), lambda at: (at >= 0) & (at + n <= F.length("word")))
+        return F.transform(fits, lambda at: F.struct(F.lit(i).alias("i"), F.substring(F.col("word"), at + 1, n).alias("piece")))
+
+    tries = [moved(i, start, n) for i, (start, n) in enumerate(_pieces(F.col("len"), k))]
+    sized = sized.select(*word, "len", F.inline(F.array_distinct(F.concat(*tries))))
+    near = sized.join(posted, [*by, "len", "i", "piece"]).withColumn("edits", F.levenshtein("word", "term", distance)).where("edits >= 0")
     best = near.groupBy(*word).agg(F.min(F.struct("edits", (-F.col("cnt")).alias("c"), "term")).alias("m"))
-    return words.select(*word).distinct().join(best, word, "left").select(*word, F.col("m.term").alias("candidate"), F.col("m.edits").alias("edits"))
+    return asked.join(best, word, "left").select(*word, F.col("m.term").alias("candidate"), F.col("m.edits").alias("edits"))
 
 
 def rerank(candidates: DataFrame, scores: DataFrame, weight: float = 1.0) -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.sets import dice_counts
@@ -126,20 +126,16 @@ def lm_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(
     "lm_next_word",
-    f"""WITH {_CTX}, {_BACK2}, hs AS (SELECT key, word AS h1 FROM c1 WHERE word NOT IN ('</s>', '<unk>') QUALIFY row_number() OVER (PARTITION BY key ORDER BY c DESC, word) <= 5),
-      every AS (SELECT hs.key, hs.h1, p1.word, coalesce(l2.p, coalesce(b2.bow, 1) * p1.p) AS prob FROM hs JOIN p1 USING (key) LEFT JOIN b2 USING (key, h1) LEFT JOIN l2 ON l2.key = hs.key AND l2.h1 = hs.h1 AND l2.word = p1.word)
+    f"""WITH {_CTX}, {_BACK2}, hs AS (SELECT key, word AS h1 FROM c1 WHERE word NOT IN ('</s>', '<unk>')),
+      listed AS (SELECT key, h1, l2.word, l2.p AS prob FROM hs JOIN l2 USING (key, h1)), n AS (SELECT key, h1, count(*) AS n FROM listed GROUP BY ALL),
+      top AS (SELECT key, word, p, row_number() OVER (PARTITION BY key ORDER BY p DESC, word) AS place FROM p1),
+      places AS (SELECT hs.key, hs.h1, coalesce(b2.bow, 1) AS bow, unnest(range(1, coalesce(n, 0) + 6)) AS place FROM hs LEFT JOIN b2 USING (key, h1) LEFT JOIN n USING (key, h1)),
+      rest AS (SELECT key, h1, word, bow * p AS prob FROM places JOIN top USING (key, place) ANTI JOIN listed USING (key, h1, word)),
+      every AS (SELECT * FROM listed UNION ALL SELECT * FROM rest)
       SELECT key, h1 AS hist, row_number() OVER (PARTITION BY key, h1 ORDER BY round(prob, 12) DESC, word)::INT AS rank, word, round(prob, 6) AS prob FROM every QUALIFY rank <= 5""",
 )
 def lm_next_word(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts, _ = _trained(spark, sf_dir, 2)
-    at = F.row_number().over(Window.partitionBy("key").orderBy(F.desc("cnt"), "word"))
-    histories = counts.where("ord = 1").where(~F.col("word").isin(lm.EOS, lm.UNK)).withColumn("at", at).where("at <= 5").select("key", F.col("word").alias("hist"))
-    return lm.predict_next(*lm.backoff_model(counts, 2), histories).withColumn("prob", F.round("prob", 6))
-
-
-@query("lm_next_word_whole")
-def lm_next_word_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The likeliest words after every history of every language; no SQL, as it would pair each history with all words."""
+    """The likeliest words after every history of every language."""
     counts, _ = _trained(spark, sf_dir, 2)
     histories = counts.where("ord = 1").where(~F.col("word").isin(lm.EOS, lm.UNK)).select("key", F.col("word").alias("hist"))
     return lm.predict_next(*lm.backoff_model(counts, 2), histories).withColumn("prob", F.round("prob", 6))

@@ -206,14 +206,6 @@ def shape_similarity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sims.withColumn("rank", at).where("rank <= 5").select("a", "rank", "b", F.round("sim", 6).alias("sim"))
 
 
-@query(
-    "wordgram_features",
-    f"WITH {sql.wordgrams('p', 'documents', 'doc_id', '1, 4')}, f AS (SELECT gram AS feature, count(*) AS df FROM p GROUP BY gram) SELECT feature, df FROM f WHERE df >= 5",
-)
-def wordgram_features(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rules.wordgram_features(documents(spark, sf_dir), 3, 5).groupBy("feature").agg(F.count("*").alias("df"))
-
-
 def without_stop_words(docs: DataFrame, stop: DataFrame) -> DataFrame:
     """Documents (doc_id, lang, text, ...) whose text is their words without the stop words (key, word) of their language."""
     lists = stop.groupBy(F.col("key").alias("lang")).agg(F.collect_set("word").alias("stop"))
@@ -221,9 +213,15 @@ def without_stop_words(docs: DataFrame, stop: DataFrame) -> DataFrame:
     return docs.join(lists, "lang", "left").withColumn("text", F.array_join(kept, " ")).drop("stop")
 
 
-@query("wordgram_features_whole")
-def wordgram_features_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Word grams of length 1 to 5 after stop words go; no SQL."""
+_KEPT = f"""
+    ws AS (SELECT doc_id, lang, unnest({sql.tokens('text')}) AS w, generate_subscripts({sql.tokens('text')}, 1) AS pos FROM documents),
+    stop AS (SELECT lang, w FROM ws GROUP BY lang, w QUALIFY row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, w) <= 50),
+    kept AS (SELECT doc_id, string_agg(w, ' ' ORDER BY pos) AS text FROM ws ANTI JOIN stop USING (lang, w) GROUP BY doc_id)"""
+
+
+@query("wordgram_features", f"WITH {_KEPT}, {sql.wordgrams('p', 'kept', 'doc_id', '1, 6')} SELECT gram AS feature, count(*) AS df FROM p GROUP BY gram HAVING count(*) >= 2")
+def wordgram_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Word grams of length 1 to 5 after stop words go."""
     docs = documents(spark, sf_dir)
     return rules.wordgram_features(without_stop_words(docs, stop_words(docs, "lang")), 5).groupBy("feature").agg(F.count("*").alias("df"))
 

@@ -5,7 +5,7 @@ from polygram.plans import catalog
 from .oracle import compare
 
 QUICK = [
-    "profile_lang_top300", "profile_lang_whole", "profile_ties", "profile_merge", "identify_heldout", "identify_threshold", "lang_matrix", "lang_tree", "char_bigrams", "stem_clusters", "spell_trigram", "lm_counts", "lm_backoff_weights",
+    "profile_lang_top300", "profile_lang_whole", "profile_ties", "profile_merge", "identify_heldout", "identify_threshold", "lang_matrix", "lang_tree", "char_bigrams", "stem_prefix", "lm_next_word", "wordgram_features", "lm_counts", "lm_backoff_weights",
     "lm_priority_sums", "search_word", "substring_search", "vec_topk", "code_similarity", "events_asof", "events_interval", "ev_session", "ev_sliding", "stats_cube", "oov_words",
 ]
 

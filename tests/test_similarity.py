@@ -1,6 +1,11 @@
+from pyspark.sql import functions
+
 from polygram.operators import similarity, spelling, stemming
-from polygram.plans import catalog
-from polygram.plans.similarity import asked_whole, dice_join_keyed, keyed_words, terms
+from polygram.plans.similarity import all_words, asked, vocabulary
+
+
+def terms(spark, sf_dir, lang, least):
+    return vocabulary(spark, sf_dir).where(f"lang = '{lang}' AND cnt >= {least}").select("term", "cnt")
 
 
 def test_prefixes_lose_nothing(spark, small_dir):
@@ -51,18 +56,45 @@ def test_correction(spark):
 
 
 def test_whole_vocabulary_is_asked(spark, small_dir):
-    words, lexicon = asked_whole(spark, small_dir)
+    words, lexicon = asked(spark, small_dir)
     assert words.count() == lexicon.count() > 1000 and {r.lang for r in words.select("lang").distinct().collect()} == {"de", "en", "es", "fr"}
     small = spark.createDataFrame([("en", "model", 9), ("de", "modell", 5)], "lang string, term string, cnt long")
-    asked = spark.createDataFrame([("en", "modell"), ("de", "model")], "lang string, word string")
-    assert {(r.lang, r.candidate) for r in spelling.correct(asked, small, by=("lang",)).collect()} == {("en", "model"), ("de", "modell")}
-    assert {(r.lang, r.candidate, r.edits) for r in spelling.correct_edit(asked, small, by=("lang",)).collect()} == {("en", "model", 1), ("de", "modell", 1)}
-    assert {"spell_trigram_whole", "spell_bigram_whole", "spell_edit_baseline_whole", "spell_rate_whole", "lm_next_word_whole"} <= set(catalog.QUERIES)
-
-
-def test_whole_vocabularies_are_joined_by_language(spark, small_dir):
-    held = {r.term.split("\t")[0] for r in keyed_words(spark, small_dir).select("term").collect()}
-    assert held == {"de", "en", "es", "fr", "part"}
-    words = spark.createDataFrame([(t,) for t in ("en\tmodelling", "en\tmodellings", "de\tmodelling", "part\tblue")], "term string")
-    assert [(r.a, r.b) for r in dice_join_keyed(words, 4, 5).collect()] == [("en\tmodelling", "en\tmodellings")]
-    assert {"stem_edges_whole", "stem_clusters_whole", "stem_map_whole", "stem_prefix_whole", "stem_tree_whole", "dice_join_trigram_whole"} <= set(catalog.QUERIES)
+    found = spark.createDataFrame([("en", "modell"), ("de", "model")], "lang string, word string")
+    assert {(r.lang, r.candidate) for r in spelling.correct(found, small, by=("lang",)).collect()} == {("en", "model"), ("de", "modell")}
+    assert {(r.lang, r.candidate, r.edits) for r in spelling.correct_edit(found, small, by=("lang",)).collect()} == {("en", "model", 1), ("de", "modell", 1)}
+
+
+def test_steps_and_pieces_lose_nothing(spark, small_dir):
+    """Candidates of words with an error, and of very short ones, against all pairs."""
+    lexicon = terms(spark, small_dir, "es", 3)
+    held = {r.term: r.cnt for r in lexicon.collect()} | {"a": 2, "xy": 1, "xz": 3}
+    lexicon = spark.createDataFrame(list(held.items()), "term string, cnt long")
+    words = lexicon.select(spelling.corrupt_word(lexicon.term, functions.crc32(lexicon.term)).alias("word")).distinct()
+
+    def grams(w, n):
+        padded = "*" * (n - 1) + w + "*" * (n - 1)
+        return {padded[i : i + n] for i in range(len(padded) - n + 1)} if w else set()
+
+    def edits(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row = row, [i]
+            for j, y in enumerate(b, 1):
+                row.append(min(last[j] + 1, row[-1] + 1, last[j - 1] + (x != y)))
+        return row[-1]
+
+    asked_words = [r.word for r in words.collect()]
+    sets, want, nearest = {t: grams(t, 3) for t in held}, set(), {}
+    for w in asked_words:
+        g = grams(w, 3)
+        scored = sorted((-2 * len(g & s) / (len(g) + len(s)), -held[t], t) for t, s in sets.items() if g & s)[:5]
+        want |= {(w, i + 1, t) for i, (_, _, t) in enumerate(scored)} or {(w, 1, None)}
+        nearest[w] = min(((d, -held[t], t) for t in held if abs(len(t) - len(w)) <= 2 and (d := edits(w, t)) <= 2), default=(None, None, None))
+    assert {(r.word, r["rank"], r.candidate) for r in spelling.correct(words, lexicon).collect()} == want
+    assert {r.word: (r.edits, r.candidate) for r in spelling.correct_edit(words, lexicon).collect()} == {w: (d, t) for w, (d, _, t) in nearest.items()}
+
+
+def test_words_are_joined_by_language(spark, small_dir):
+    assert {r.lang for r in all_words(spark, small_dir).select("lang").distinct().collect()} == {"de", "en", "es", "fr", "part"}
+    words = spark.createDataFrame([("en", "modelling"), ("en", "modellings"), ("de", "modelling"), ("part", "blue"), ("en", "")], "lang string, term string")
+    assert [(r.lang, r.a, r.b) for r in similarity.dice_join(words, 4, 5, by=("lang",)).collect()] == [("en", "modelling", "modellings")]
