@@ -27,3 +27,15 @@ def test_no_grams_are_shuffled_to_identify(spark, small_dir):
     docs = spark.read.parquet(f"{small_dir}/documents.parquet").select("doc_id", "text", "lang")
     plan = identify.identify(docs.select("doc_id", "text"), profiles.build_profile(docs.where(F.col("doc_id") < 20), "lang", k=50))._jdf.queryExecution().optimizedPlan().toString()
     assert "Generate" not in plan and "Join" not in plan
+
+
+def test_errors_drawn_once_are_those_of_each_rate(spark):
+    from polygram.functions.text import tokens
+    from polygram.operators.spelling import corrupt_text, draw_errors, with_errors
+
+    docs = spark.createDataFrame([(i, "a bc Straße und ein langes Wort mehr " * 3) for i in range(20)] + [(99, None)], "doc_id long, text string")
+    words = tokens(F.col("text"))
+    drawn = docs.select("doc_id", "text", draw_errors(words, F.col("doc_id")).alias("d"))
+    for rate in (10, 60, 100):
+        rows = drawn.select(with_errors(F.col("d"), rate).alias("x"), corrupt_text(words, F.col("doc_id"), rate).alias("y")).collect()
+        assert [r.x for r in rows] == [r.y for r in rows] and rows[-1].x == ""
