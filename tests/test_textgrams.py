@@ -1,7 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from polygram.operators import identify, profiles
+from polygram.operators import identify, profiles, retrieval, textgrams
 from polygram.operators.distance import out_of_place
 
 TEXTS = [(1, "The cat sat on the mat, the cat!"), (2, ""), (3, None), (4, "le chat noir"), (5, "12 34"), (None, "the cat"), (6, "ein Hund"), (6, "und ein Hund mehr"), (7, "ǅungla Straße 中文 हिन्दी")]
@@ -39,3 +39,12 @@ def test_errors_drawn_once_are_those_of_each_rate(spark):
     for rate in (10, 60, 100):
         rows = drawn.select(with_errors(F.col("d"), rate).alias("x"), corrupt_text(words, F.col("doc_id"), rate).alias("y")).collect()
         assert [r.x for r in rows] == [r.y for r in rows] and rows[-1].x == ""
+
+
+def test_index_sizes_equal_the_index(spark):
+    docs = spark.createDataFrame([*TEXTS, (None, "the dog"), (6, "Hund")], "doc_id long, text string")
+    got = {r.ord: (r.terms, r.postings, r.occurrences) for r in textgrams.index_sizes(docs, range(1, 6)).collect()}
+    for n in range(1, 6):
+        r = retrieval.index_size(retrieval.build_index(docs, "char", n)).first()
+        assert got[n] == (r.terms, r.postings, r.occurrences)
+    assert {tuple(r)[1:] for r in textgrams.index_sizes(docs.where("false"), range(1, 6)).collect()} == {(0, 0, None)}
