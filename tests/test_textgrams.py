@@ -48,3 +48,16 @@ def test_index_sizes_equal_the_index(spark):
         r = retrieval.index_size(retrieval.build_index(docs, "char", n)).first()
         assert got[n] == (r.terms, r.postings, r.occurrences)
     assert {tuple(r)[1:] for r in textgrams.index_sizes(docs.where("false"), range(1, 6)).collect()} == {(0, 0, None)}
+
+
+def test_scalar_search_equals_the_index(spark, monkeypatch):
+    docs = spark.createDataFrame([*TEXTS, *((i, "the cat") for i in range(100, 120))], "doc_id long, text string").where("doc_id IS NOT NULL")
+    asked = spark.createDataFrame([(1, "the cat"), (2, "Hund 中文"), (3, "")], "item_id long, text string")
+    queries = retrieval.build_index(asked, "char", doc="item_id").withColumnRenamed("doc_id", "query_id")
+    want = sorted(map(tuple, retrieval.search(retrieval.build_index(docs, "char"), queries, weight="scalar").collect()))
+    index = retrieval.build_index
+    monkeypatch.setattr(retrieval, "build_index", None)
+    assert sorted(map(tuple, retrieval.scalar_search(docs, queries).collect())) == want
+    monkeypatch.setattr(retrieval, "build_index", index)
+    monkeypatch.setattr(retrieval, "HELD_CELLS", 0)
+    assert sorted(map(tuple, retrieval.scalar_search(docs, queries).collect())) == want
