@@ -222,6 +222,20 @@ def _blocks(rows: DataFrame, held, longest: int, parts: int) -> DataFrame:
     return rows.mapInArrow(of, "part int, sizes array<long>, bodies array<binary>")
 
 
+def _by_part(batches: Iterator[pa.RecordBatch], made) -> Iterator[pa.RecordBatch]:
+    """`made` of the blocks (sizes, bodies) of each part; parts lie side by side."""
+    last, found = None, []
+    for batch in batches:
+        for i, part in enumerate(batch.column(0).to_pylist()):
+            if found and part != last:
+                yield from made(found)
+                found = []
+            last = part
+            found.append((batch.column(1)[i].as_py(), batch.column(2)[i].as_py()))
+    if found:
+        yield from made(found)
+
+
 def _added(blocks: DataFrame, held, longest: int, least: int) -> DataFrame:
     """(feature, df) of grams of two words and more of the blocks of each part."""
 
@@ -241,19 +255,83 @@ def _added(blocks: DataFrame, held, longest: int, least: int) -> DataFrame:
                 grams = pc.binary_join_element_wise(*(words.take(pa.array(c[some])) for c in columns[: k + 1]), " ")
                 yield pa.RecordBatch.from_arrays([grams.cast(pa.string()), pa.array(df[s : s + OUT])], names=["feature", "df"])
 
-    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, found = None, []
+    return blocks.repartition("part").sortWithinPartitions("part").mapInArrow(lambda batches: _by_part(batches, made), "feature string, df long")
+
+
+def postings(docs: DataFrame, longest: int, least: int = 2) -> DataFrame | None:
+    """(feature, docs): the documents (doc_id, text) of each word gram of 1 to `longest` words that has `least` at least; None where the
+    words can't be held. As the frequencies, but windows keep their documents, and single words are windows of their own."""
+    spark = docs.sparkSession
+    rows = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.array_join(tokens(F.col("text")), " ").alias("words"))
+    counts = word_counts(rows.select(F.lit(None).cast("string").alias("lang"), "words"))
+    known = materialised(counts.where(F.col("df") >= least).select("word", "df", "n"), "known-words")
+    size = known.agg(F.count("*").alias("words"), F.coalesce(F.sum("n"), F.lit(0)).alias("places")).first()
+    if size.words > HELD_WORDS:
+        return None
+    held = spark.sparkContext.broadcast(vocabulary(known, []))
+    parts = min(max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-2 * size.places // ROWS)), PARTS)
+
+    def made(texts: list[np.ndarray], ids: list[int]) -> Iterator[pa.RecordBatch]:
+        columns, owner = windows(texts, longest) if longest > 1 else ([np.zeros(0, np.uint32)], np.zeros(0, np.int64))
+        single = [np.unique(t[t > 0]) for t in texts]
+        none = np.zeros(sum(map(len, single)), np.uint32)
+        columns = [np.concatenate([c, x]) for c, x in zip(columns, [np.concatenate(single), *[none] * (longest - 1)], strict=True)]
+        owner = np.concatenate([owner, np.repeat(np.arange(len(texts)), list(map(len, single)))])
+        second = columns[1] if longest > 1 else none
+        part = ((columns[0].astype(np.uint64) * np.uint64(2654435761) + second.astype(np.uint64) * np.uint64(40503) >> np.uint64(5)) % np.uint64(parts)).astype(np.uint16)
+        order = sort_order([part, *columns, owner])
+        part, columns, owner = part[order], [c[order] for c in columns], owner[order]
+        keep = beginnings([part, *columns, owner])[-1]
+        part, columns, doc = part[keep], [c[keep] for c in columns], np.array(ids, np.int64)[owner[keep]]
+        none = np.zeros(len(part), np.uint32)
+        edges = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1], [True]])).tolist() if len(part) else [0]
+        for s in range(0, len(edges) - 1, 64):
+            found = []
+            for a, b in zip(edges[s : s + 64], edges[s + 1 : s + 65], strict=False):
+                sizes, bodies = pack_block([c[a:b] for c in columns], [none[a:b]] * longest)
+                found.append((int(part[a]), sizes, [*bodies, packed([doc[a:b]])]))
+            types = pa.int32(), pa.list_(pa.int64()), pa.list_(pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found, strict=True), types, strict=True)], names=["part", "sizes", "bodies"])
+
+    def blocks_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        numbers, texts, ids, size = Numbers(held.value), [], [], 0
         for batch in batches:
-            for i, part in enumerate(batch.column(0).to_pylist()):
-                if found and part != last:
-                    yield from made(found)
-                    found = []
-                last = part
-                found.append((batch.column(1)[i].as_py(), batch.column(2)[i].as_py()))
-        if found:
-            yield from made(found)
-
-    return blocks.repartition("part").sortWithinPartitions("part").mapInArrow(of, "feature string, df long")
+            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                texts.append(numbers.of(None, text.split()))
+                ids.append(doc)
+                size += len(text)
+                if size >= POOL:
+                    yield from made(texts, ids)
+                    texts, ids, size = [], [], 0
+        if texts:
+            yield from made(texts, ids)
+
+    def joined(found: list[tuple[list[int], list[bytes]]]) -> Iterator[pa.RecordBatch]:
+        words, blocks = held.value.words, [unpack_block(x, y[:-1])[0] for x, y in found]
+        columns = [np.concatenate([b[k] for b in blocks]) for k in range(longest)]
+        names, doc = np.unique(np.concatenate([unpacked(y[-1], x[0], (np.int64,))[0] for x, y in found]), return_inverse=True)
+        order = sort_order(columns)
+        columns, doc = [c[order] for c in columns], doc[order]
+        for k in range(longest):
+            there = columns[k] > 0 if k else columns[1] == 0 if longest > 1 else columns[0] > 0
+            grams, pairs = [c[there] for c in columns[: k + 1]], doc[there]
+            new = beginnings(grams)[-1]
+            at = np.flatnonzero(new)
+            pairs = np.unique((np.cumsum(new) - 1) * np.int64(len(names)) + pairs)
+            df = np.bincount(pairs // len(names), minlength=len(at)) if len(at) else np.zeros(0, np.int64)
+            ends = np.cumsum(df)
+            often = np.flatnonzero(df >= least)
+            # Rows leave in batches of about so many documents.
+            cuts = np.searchsorted(np.cumsum(df[often]), np.arange(OUT * 4, df[often].sum(), OUT * 4)).tolist()
+            for a, b in zip([0, *cuts], [*cuts, len(often)], strict=True):
+                some = often[a:b]
+                if len(some):
+                    lists = pairs[np.repeat(ends[some] - np.cumsum(df[some]), df[some]) + np.arange(df[some].sum())] % len(names)
+                    feature = pc.binary_join_element_wise(*(words.take(pa.array(c[at[some]])) for c in grams), " ").cast(pa.string())
+                    yield pa.RecordBatch.from_arrays([feature, pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(df[some])]).astype(np.int32)), pa.array(names[lists]))], names=["feature", "docs"])
+
+    dealt = rows.mapInArrow(blocks_of, "part int, sizes array<long>, bodies array<binary>").repartition("part").sortWithinPartitions("part")
+    return dealt.mapInArrow(lambda batches: _by_part(batches, joined), "feature string, docs array<long>")
 
 
 def document_frequencies(docs: DataFrame, longest: int, top: int = 50, least: int = 2) -> DataFrame | None:

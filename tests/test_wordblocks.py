@@ -61,3 +61,21 @@ def test_rows_that_are_dealt_are_blocks(spark, monkeypatch):
     assert len(got) <= 4 and sum(len(b) for r in got for b in r.bodies) < 50 * 399
     joined = wordgram_features(without_stop_words(df, stop_words(df, "lang", top=0)), 5).groupBy("feature").count()
     assert {tuple(r) for r in found.collect()} == {tuple(r) for r in joined.collect()}
+
+
+def test_postings_hold_the_documents_of_each_gram(spark, monkeypatch):
+    rng = random.Random(8)
+    docs = [(i * 3 - 50, " ".join(rng.choice("aaabbcdefghijk") for _ in range(rng.randint(0, 30)))) for i in range(100)] + [(900, None), (901, "q r"), (902, "q r")]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
+    for pool, out in ((1 << 24, 50_000), (60, 5)):
+        monkeypatch.setattr(wordblocks, "POOL", pool)
+        monkeypatch.setattr(wordblocks, "OUT", out)
+        for longest in (1, 2, 5):
+            want = {}
+            for i, t in docs:
+                words = (t or "").split()
+                for n in range(1, longest + 1):
+                    for k in range(len(words) - n + 1):
+                        want.setdefault(" ".join(words[k : k + n]), set()).add(i)
+            got = {r.feature: r.docs for r in wordblocks.postings(df, longest).collect()}
+            assert {k: sorted(v) for k, v in got.items()} == {k: sorted(v) for k, v in want.items() if len(v) >= 2}
